@@ -168,7 +168,7 @@ class Cells:
         self.order = np.argsort(bucket, kind="stable")
         self.bucket = bucket[self.order]
         self.names, self.start = np.unique(self.bucket, return_index=True)
-        self.end = np.append(self.start[1:], len(bucket))
+        self.end = np.append(self.start[1:], len(bucket))[: len(self.names)]
 
     def rows(self, kind: int, batch: int, arrays: list[np.ndarray], widths: tuple[int, ...]) -> list[tuple]:
         dealt = [a[self.order] for a in arrays]

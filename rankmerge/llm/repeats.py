@@ -134,7 +134,7 @@ class Repeats:
 
     def ask2(self, batch: int, table: pa.Table, answers: list[tuple]) -> list[tuple]:
         _, _, _, key, doc, start, _, wlead, cells = self._round2(table, answers)
-        forward = [(0, batch % self.n, batch, np.array([x[1]], "<i8").tobytes() + x[3]) for x in answers]
+        forward = [(0, (batch + x[1]) % self.n, batch, np.array([x[1]], "<i8").tobytes() + x[3]) for x in answers]
         return cells.rows(1, batch, [key[wlead], doc[wlead], start[wlead]], ASK2) + forward
 
     @staticmethod
