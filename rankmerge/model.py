@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 UNIT = 1_000_000_000
+#: Rows of metadata up to which a result is held as literal rows of the next plan.
+SETTLED_ROWS = 20_000
 ATTRIBUTES = "scenario_id string, schema_id string, concept_id string, attr_id string, data_type string, ordinal int"
 EDGES = "scenario_id string, schema_id string, src_id string, dst_id string, label string, origin string"
 MATCHES = "scenario_id string, left_schema string, left_attr string, right_schema string, right_attr string, w_lr double, w_rl double, matcher string"
@@ -16,6 +18,37 @@ CONCEPTS = "scenario_id string, schema_id string, concept_id string, n_attr int,
 CORRESPONDENCES = "scenario_id string, bit int, left_id string, right_id string, s_lr long, s_rl long, s_und long"
 
 
+def local_frame(spark: SparkSession, rows: list, ddl: str) -> DataFrame:
+    """Literal rows whose size the planner knows, so that joins with them broadcast by its own size check."""
+    import pyarrow as pa
+    from pyspark.sql.pandas.types import to_arrow_schema
+
+    schema = spark.createDataFrame([], ddl).schema if isinstance(ddl, str) else ddl
+    columns = list(zip(*rows, strict=True)) if rows else [()] * len(schema)
+    kinds = to_arrow_schema(schema)
+    table = pa.table([pa.array(list(c), k.type) for c, k in zip(columns, kinds, strict=True)], schema=kinds)
+    return spark.createDataFrame(table, schema)
+
+
+def settled(df: DataFrame, most: int = SETTLED_ROWS) -> DataFrame:
+    """Ends the lineage of a metadata table: literal rows if there are at most `most`, else a written table.
+
+    The written table goes to spark.checkpoint.dir, which all executors share; without one the plan stays as it is.
+    """
+    rows = df.limit(most + 1).collect()
+    if len(rows) <= most:
+        return local_frame(df.sparkSession, rows, df.schema)
+    import uuid
+
+    spark = df.sparkSession
+    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not folder:
+        return df
+    path = f"{folder}/metadata-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
 @dataclass
 class Scenario:
     concepts: DataFrame
@@ -61,7 +94,7 @@ def match_rows(sid: str, pairs: str, left: str = "L", right: str = "R", weight:
 def declare(spark: SparkSession, sid: str, schemas: dict[str, str], pairs: str) -> Scenario:
     """A scenario from declared schemas L and R and declared 0/1 matches `a.x=b.y; ...`."""
     concepts, attributes, edges = rows_of(sid, schemas)
-    return Scenario(spark.createDataFrame(concepts, CONCEPTS), spark.createDataFrame(attributes, ATTRIBUTES), spark.createDataFrame(edges, EDGES), spark.createDataFrame(match_rows(sid, pairs), MATCHES))
+    return Scenario(local_frame(spark, concepts, CONCEPTS), local_frame(spark, attributes, ATTRIBUTES), local_frame(spark, edges, EDGES), local_frame(spark, match_rows(sid, pairs), MATCHES))
 
 
 def counted(attributes: DataFrame, edges: DataFrame) -> DataFrame:

@@ -8,7 +8,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..model import Scenario
+from ..model import Scenario, settled
 from ..operators import combine, cost, lam as lam_, topk as topk_
 from ..operators.similarity import correspondences, similarity_table
 from ..operators.topk import iter_flips
@@ -29,12 +29,12 @@ class Result:
 
 def integrate(scn: Scenario, k: int = 10, alpha: float | None = 1.0, how: str = "min", theta: tuple[float, float] = (1.0, 1.0), lam: str | float = "tuned", k_prime: int = 100, min_freq: float = 0.5, constraints: DataFrame | None = None, levels: int = 6, min_und: float = 0.0, rules: str = "merge_has", corr: DataFrame | None = None) -> Result:
     """The k best integrated graphs of every scenario in scn, ranked. lam: tuned, stable, or a number in 0..1."""
-    corr = correspondences(similarity_table(scn, alpha, levels), min_und, how) if corr is None else corr
+    corr = settled(correspondences(similarity_table(scn, alpha, levels), min_und, how) if corr is None else corr)
     costs = cost.bit_costs(corr, *theta)
     if constraints is not None:
         costs = cost.constrain(costs, constraints)
-    rows = topk_.topk(costs, k)
-    bits = topk_.to_bits(rows, costs)
+    rows = settled(topk_.topk(costs, k))
+    bits = settled(topk_.to_bits(rows, costs))
     if lam == "tuned":
         chosen = lam_.tune_lambda(corr, bits)
     elif lam == "stable":
@@ -42,8 +42,8 @@ def integrate(scn: Scenario, k: int = 10, alpha: float | None = 1.0, how: str =
         chosen = lam_.tune_lambda_stable(corr, wide, min_freq)
     else:
         chosen = corr.select("scenario_id").distinct().withColumn("lambda_units", F.lit(round(float(lam) * 1_000_000_000)).cast("long"))
-    decisions = combine.decide(corr, bits, chosen, rules)
-    classes = combine.components(scn.concepts, decisions)
+    decisions = settled(combine.decide(corr, bits, chosen, rules))
+    classes = settled(combine.components(scn.concepts, decisions))
     return Result(corr, costs, topk_.with_costs(rows, costs), bits, chosen, decisions, classes, combine.integrated_attributes(scn, decisions, classes), combine.integrated_edges(scn, decisions, classes))
 
 

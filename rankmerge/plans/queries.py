@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from .. import scenarios as sc
 from ..functions import cosine_distance, jaccard, kappa
-from ..model import Scenario
+from ..model import Scenario, local_frame, settled
 from ..operators import baselines, combine, cost, lam, measures, similarity, topk
 from ..sources import ingest, match
 from ..streaming import drift
@@ -43,7 +43,7 @@ def checked(spark: SparkSession, d: str, name: str) -> Scenario:
 
 def corr_of(spark: SparkSession, d: str, name: str, **kw) -> DataFrame:
     how = {k: kw.pop(k) for k in ("how", "min_und", "weight") if k in kw}
-    return similarity.correspondences(similarity.similarity_table(checked(spark, d, name), levels=kw.pop("levels", sc.LEVELS[name]), **kw), **how)
+    return settled(similarity.correspondences(similarity.similarity_table(checked(spark, d, name), levels=kw.pop("levels", sc.LEVELS[name]), **kw), **how))
 
 
 def register(name: str, sql: str | None = None):
@@ -67,7 +67,7 @@ def top_rows(costs: DataFrame, rows: DataFrame) -> DataFrame:
 def ranked(spark: SparkSession, d: str, name: str, k: int = K, **kw) -> tuple[DataFrame, DataFrame, DataFrame]:
     corr = corr_of(spark, d, name, **kw)
     costs = cost.bit_costs(corr)
-    return corr, costs, topk.to_bits(topk.topk(costs, k), costs)
+    return corr, costs, settled(topk.to_bits(settled(topk.topk(costs, k)), costs))
 
 
 # --- schemas and matches
@@ -130,7 +130,7 @@ def _(spark, d):
 
 
 _NAMES = {t: cols for t, cols in KEY_COLUMNS.items() if t in ("nation", "customer", "supplier", "orders", "lineitem")}
-_NAME_SQL = "WITH n(attr, name) AS " + o.values([(f"{t}.{c}", c) for t, cols in _NAMES.items() for c in cols]) + """, t AS (SELECT attr, list_distinct(list_filter(regexp_split_to_array(lower(name), '[^a-z0-9]+'), lambda x: x <> '')) AS w FROM n),
+_NAME_SQL = "WITH nm(attr, name) AS " + o.values([(f"{t}.{c}", c) for t, cols in _NAMES.items() for c in cols]) + """, t AS (SELECT attr, list_distinct(list_filter(regexp_split_to_array(lower(name), '[^a-z0-9]+'), lambda x: x <> '')) AS w FROM nm),
 m AS (SELECT a.attr AS left_attr, b.attr AS right_attr, len(list_intersect(a.w, b.w)) / len(list_distinct(list_concat(a.w, b.w))) AS score FROM t a, t b)"""
 
 
@@ -142,7 +142,7 @@ def _(spark, d):
 
 def named_columns(spark: SparkSession, d: str) -> DataFrame:
     rows = [(f"{t}.{c}", c, read(spark, d, t).schema[c].dataType.simpleString()) for t, cols in _NAMES.items() for c in cols]
-    return spark.createDataFrame(rows, "attr_id string, name string, data_type string")
+    return local_frame(spark, rows, "attr_id string, name string, data_type string")
 
 
 @register("matcher_combined", _NAME_SQL + ", " + _CONTAIN[5:].replace(f"({_VALUES})", "(" + " UNION ALL ".join(f"SELECT '{t}.{c}' AS attr, CAST({c} AS VARCHAR) AS v FROM {t}" for t, cols in _NAMES.items() for c in cols) + ")") + ", e AS (SELECT left_attr, right_attr, score FROM m WHERE score > 0 UNION ALL SELECT left_attr, right_attr, containment FROM k) SELECT left_attr, right_attr, round(sum(score) / 2, 6) AS score FROM e GROUP BY ALL")
@@ -241,7 +241,7 @@ def _(spark, d):
 for _x, _label in ((611, "fig7"), (527, "fig8")):
     def _example(spark, d, x=_x):
         c = cost.bit_costs(sc.example(spark, x))
-        return top_rows(c, topk.topk(c, 14))
+        return top_rows(c, settled(topk.topk(c, 14)))
 
     register(f"topk_example_{_label}", o.example(_x) + o.ranking(14) + o.TOP)(_example)
 
@@ -255,7 +255,7 @@ def _(spark, d):
 def _top(name, method, k=K):
     def run(spark, d):
         c = cost.bit_costs(corr_of(spark, d, name))
-        return top_rows(c, method(c, k))
+        return top_rows(c, settled(method(c, k)))
 
     return run
 
@@ -277,8 +277,8 @@ def _(spark, d):
 
 @register("topk_constrained_star", o.similarity("star") + o.ranking(8, fixed={0: True, 5: False, 31: False}) + o.TOP)
 def _(spark, d):
-    c = cost.constrain(cost.bit_costs(corr_of(spark, d, "star")), spark.createDataFrame([("star", 0, True), ("star", 5, False), ("star", 31, False)], "scenario_id string, bit int, verdict boolean"))
-    return top_rows(c, topk.topk(c, 8))
+    c = cost.constrain(cost.bit_costs(corr_of(spark, d, "star")), local_frame(spark, [("star", 0, True), ("star", 5, False), ("star", 31, False)], "scenario_id string, bit int, verdict boolean"))
+    return top_rows(c, settled(topk.topk(c, 8)))
 
 
 _ALL = ", m AS (SELECT unnest(range(512)) AS mask), v AS (SELECT mask, sum(CASE WHEN (mask >> bit) & 1 = 1 THEN 1000000000 - s_und ELSE s_und END) AS cost_units, coalesce(string_agg(CASE WHEN (mask >> bit) & 1 = 1 THEN CAST(bit AS VARCHAR) END, ',' ORDER BY bit), '') AS bits, count(DISTINCT CASE WHEN (mask >> bit) & 1 = 1 THEN left_id END) AS l, count(DISTINCT CASE WHEN (mask >> bit) & 1 = 1 THEN right_id END) AS r, count(*) FILTER ((mask >> bit) & 1 = 1) AS n FROM m, corr GROUP BY mask)"
@@ -325,7 +325,7 @@ def _(spark, d):
 def _(spark, d):
     c = cost.bit_costs(sc.synthetic(spark, 100))
     # bits above the 99 lowest positions never flip within 100 ranks: their frequency does not move
-    rows = topk.topk_fold(c, 100)
+    rows = settled(topk.topk_fold(c, 100))
     low = topk._movable(c).where("pos < 99 or best")
     return lam.stability_curve(topk.to_bits(rows, low.select("scenario_id", "bit", "c0", "c1"))).select("k", F.round("drift", 6).alias("drift"))
 
@@ -354,7 +354,7 @@ def decided(spark, d, name="star", k=K, lam_units=None, rules="merge_has"):
     chosen = lam.tune_lambda(corr, bits)
     if lam_units is not None:
         chosen = chosen.withColumn("lambda_units", F.lit(lam_units))
-    return combine.decide(corr, bits, chosen, rules)
+    return settled(combine.decide(corr, bits, chosen, rules))
 
 
 def _decision_query(**kw):
@@ -371,20 +371,20 @@ for _l in (53, 60, 63, 70):
         corr = sc.example(spark)
         c = cost.bit_costs(corr)
         bits = topk.to_bits(topk.topk(c, 1), c)
-        return combine.decide(corr, bits, spark.createDataFrame([("example", l * 10_000_000)], "scenario_id string, lambda_units long")).select("rank", "bit", "left_id", "right_id", "action")
+        return combine.decide(corr, bits, local_frame(spark, [("example", l * 10_000_000)], "scenario_id string, lambda_units long")).select("rank", "bit", "left_id", "right_id", "action")
 
     register(f"decisions_example_lambda_{_l}", o.example(611) + o.ranking(1) + o.decisions(_l * 10_000_000) + " SELECT * FROM dec")(_at)
 
 
 @register("merge_components_star", o.similarity("star") + o.ranking(K) + o.decisions() + o.CLASSES + " SELECT rank, node, class_id FROM cls")
 def _(spark, d):
-    c = combine.components(checked(spark, d, "star").concepts, decided(spark, d))
+    c = settled(combine.components(checked(spark, d, "star").concepts, decided(spark, d)))
     return c.select("rank", F.concat_ws(".", "schema_id", "concept_id").alias("node"), "class_id")
 
 
 def _integrated(spark, d, what):
     scn, dec = checked(spark, d, "star"), decided(spark, d)
-    return what(scn, dec, combine.components(scn.concepts, dec))
+    return what(scn, dec, settled(combine.components(scn.concepts, dec)))
 
 
 @register("integrated_edges_star", o.similarity("star") + o.ranking(K) + o.decisions() + o.CLASSES + o.EDGES + " SELECT rank, src, dst, label, origin FROM edge")
@@ -400,14 +400,14 @@ def _(spark, d):
 @register("compactness_by_rank", o.similarity("star") + o.ranking(K) + o.decisions() + o.CLASSES + o.EDGES + o.ATTRIBUTES + ' SELECT rank, (SELECT count(DISTINCT class_id) FROM cls c WHERE c.rank = a.rank) AS concepts, (SELECT count(*) FROM attr_ x WHERE x.rank = a.rank) AS attributes, (SELECT count(*) FROM edge e WHERE e.rank = a.rank) AS "references" FROM asg a')
 def _(spark, d):
     scn, dec = checked(spark, d, "star"), decided(spark, d)
-    c = combine.components(scn.concepts, dec)
+    c = settled(combine.components(scn.concepts, dec))
     return measures.compactness(c, combine.integrated_attributes(scn, dec, c), combine.integrated_edges(scn, dec, c)).drop("scenario_id")
 
 
 @register("completeness_star", "SELECT 1 AS missing WHERE false")
 def _(spark, d):
     scn, dec = checked(spark, d, "star"), decided(spark, d)
-    c = combine.components(scn.concepts, dec)
+    c = settled(combine.components(scn.concepts, dec))
     return combine.check_integration(scn, dec, c, combine.integrated_attributes(scn, dec, c)).select(F.lit(1).alias("missing"))
 
 
@@ -441,7 +441,7 @@ _TEMPLATE = [("L", "customer", "party"), ("R", "party", "party"), ("L", "nation"
 
 @register("template_star", f"WITH {o.graph('star')}, t(side, concept, target) AS {o.values(_TEMPLATE)} SELECT coalesce(target, a.concept) AS target, count(DISTINCT attr) AS n_attr, count(DISTINCT a.side || a.concept) AS n_sources FROM att a LEFT JOIN t ON t.side = a.side AND t.concept = a.concept GROUP BY 1")
 def _(spark, d):
-    t = spark.createDataFrame([("star", *x) for x in _TEMPLATE], "scenario_id string, schema_id string, concept_id string, target string")
+    t = local_frame(spark, [("star", *x) for x in _TEMPLATE], "scenario_id string, schema_id string, concept_id string, target string")
     return baselines.template_integrate(checked(spark, d, "star"), t).drop("scenario_id")
 
 
@@ -498,7 +498,7 @@ def _(spark, d):
             target = {b: (c1 <= c0) != (b in {r[0] for r in order[:flips]}) for b, c0, c1 in rows}
             for strategy in ("constrain", "scan"):
                 out.append((n, flips, strategy, *measures.simulated_expert(rows, target, strategy)))
-    return spark.createDataFrame(out, "scenario string, wrong_bits int, strategy string, c int, s int")
+    return local_frame(spark, out, "scenario string, wrong_bits int, strategy string, c int, s int")
 
 
 @register("time_per_schema")
@@ -507,7 +507,7 @@ def _(spark, d):
     for n in ("star", "party", "nest", "text"):
         deltas = [r.delta for r in cost.flip_costs(cost.bit_costs(corr_of(spark, d, n))).orderBy("pos").collect()]
         out += [(n, k, ms) for k, ms in measures.time_per_schema(deltas)]
-    return spark.createDataFrame(out, "scenario string, k int, ms_per_schema double")
+    return local_frame(spark, out, "scenario string, k int, ms_per_schema double")
 
 
 # --- data and drift

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .model import CORRESPONDENCES, Scenario, declare
+from .model import CORRESPONDENCES, Scenario, declare, local_frame
 
 CORE = "region(regionkey,name); nation(nationkey,name)->region; customer(custkey,name,acctbal,mktsegment)->nation; supplier(suppkey,name,acctbal)->nation; part(partkey,name,brand,type,size,retailprice); orders(orderkey,orderstatus,totalprice,orderdate,orderpriority)->customer; lineitem(linenumber,quantity,extendedprice,discount,tax,returnflag,linestatus,shipdate)->orders,part,supplier"
 MART = "geo(nationkey,nation_name,region_name); party(custkey,party_name,segment,balance)->geo; vendor(suppkey,vendor_name,balance,nation_name); item(partkey,item_name,brand,size,list_price); sale(orderkey,status,total,odate)->party; sale_line(linenumber,qty,price,shipdate,brand)->sale,item,vendor"
@@ -59,7 +59,7 @@ def scenario(spark: SparkSession, name: str) -> Scenario:
 def example(spark: SparkSession, x3: int = 611) -> DataFrame:
     """The running example as a correspondence table; its fourth similarity is given with two values."""
     rows = [("example", k, a, b, (x3 if k == 3 else s) * 1_000_000, t * 1_000_000, min(x3 if k == 3 else s, t) * 1_000_000) for k, (a, b, s, t) in enumerate(EXAMPLE)]
-    return spark.createDataFrame(rows, CORRESPONDENCES)
+    return local_frame(spark, rows, CORRESPONDENCES)
 
 
 def _draw(i):

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, DataType, MapType, StringType, StructField, StructType
 
-from ..model import ATTRIBUTES, EDGES, MATCHES, Scenario, counted
+from ..model import ATTRIBUTES, EDGES, MATCHES, Scenario, counted, local_frame
 
 
 def _element(t: DataType) -> StructType | None:
@@ -58,8 +58,8 @@ def graph_from_struct(spark: SparkSession, sid: str, schemas: dict[str, tuple[di
         edges += e
     split = lambda x: x.split(".", 1)
     pairs = [(sid, *split(a), *split(b), 1.0, 1.0, "declared") for a, b in matches]
-    att, edg = spark.createDataFrame(attributes, ATTRIBUTES), spark.createDataFrame(edges, EDGES)
-    return Scenario(counted(att, edg), att, edg, spark.createDataFrame(pairs, MATCHES))
+    att, edg = local_frame(spark, attributes, ATTRIBUTES), local_frame(spark, edges, EDGES)
+    return Scenario(counted(att, edg), att, edg, local_frame(spark, pairs, MATCHES))
 
 
 def graph_from_json(df: DataFrame, json_col: str, by: list[str]) -> DataFrame:
