@@ -152,12 +152,12 @@ def learn_mixtures(cells: list[tuple[int, float, float, int]], uniform: float, r
     return out
 
 
-def interpolated_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", batch_bytes: int = 8 << 20) -> DataFrame:
+def interpolated_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", batch_bytes: int = 6 << 20) -> DataFrame:
     """id, held_out, n_tokens, n_known, train_tokens, base_score, score of every row."""
     spark = docs.sparkSession
     docs = docs.select(id_col, text_col)
     total = text_bytes(docs, text_col)
-    n, parts = buckets(spark, total), partitions(spark)
+    n, parts = buckets(spark, total, 8 << 20), partitions(spark)
     packed = pack(docs, text_col, batch_bytes)
     replies = stored(answer(ask(packed, _requests(n, id_col, text_col)), _reply, n), "counts")
     release(spark)
