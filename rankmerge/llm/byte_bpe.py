@@ -22,13 +22,13 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .textkernel import BASES, mix, prefix, spans
+from .textkernel import BASES, mix, prefix, slices, spans
 
 #: Fixed value: the pattern whose pieces `pieces` finds without a regular expression.
 GPT_PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 NONE = np.int32(1 << 30)
-SLICE = 8 << 20
-CACHE = 1_500_000
+SLICE = 4 << 20
+CACHE = 1_000_000
 _READY: dict[int, Merges] = {}
 
 
@@ -193,8 +193,11 @@ class Merges:
         code = np.frombuffer(whole.encode("utf-32-le"), np.uint32)
         start = self.pieces(code, stop, texts)
         end = np.append(start[1:], len(code))
-        one, two = (spans(prefix(code, b), start, end, b) for b in BASES)
-        key = mix(one + mix(two + (end - start).astype(np.uint64)))
+        key = np.empty(len(start), np.uint64)
+        for i, j in slices(np.append(start, len(code))):  # whole pieces, about a megabyte at a time
+            low, s, e = int(start[i]), start[i:j], end[i:j]
+            one, two = (spans(prefix(code[low : int(e[-1])], b), s - low, e - low, b) for b in BASES)
+            key[i:j] = mix(one + mix(two + (e - s).astype(np.uint64)))
         order = np.argsort(key, kind="stable")
         ranked = key[order]
         head = np.flatnonzero(np.append([True], ranked[1:] != ranked[:-1])) if len(ranked) else np.zeros(0, np.int64)
