@@ -168,10 +168,12 @@ class Landmarks:
         word, mark = np.concatenate(found_w), np.concatenate(found_l)
         if not len(word):
             return
+        by = np.argsort(w.size[word], kind="stable")  # pairs of like length together, so that little is padding
+        word, mark = word[by], mark[by]
         value = np.empty(len(word), np.float32)
-        for i in range(0, len(word), 8192):
-            a, b = word[i : i + 8192], mark[i : i + 8192]
-            value[i : i + 8192] = np.minimum(1.0, string_kernel(w.spell(a), self.codes[b], self.order, self.decay) / self.own[b])
+        for i in range(0, len(word), 4096):
+            a, b = word[i : i + 4096], mark[i : i + 4096]
+            value[i : i + 4096] = np.minimum(1.0, string_kernel(w.spell(a)[:, : int(w.size[a[-1]])], self.codes[b], self.order, self.decay) / self.own[b])
         by = np.argsort(word, kind="stable")
         word, mark, value = word[by], mark[by], value[by]
         lo, hi = np.searchsorted(word, w.place), np.searchsorted(word, w.place, "right")
@@ -184,8 +186,9 @@ class Landmarks:
 def _grams(text: str | None, sizes=(4, 5, 6)) -> set[str]:
     w = words_of([text])
     out: set[str] = set()
+    whole = w.code.astype("<u4").tobytes().decode("utf-32-le")
     for a, n in zip(w.start.tolist(), w.size.tolist(), strict=True):
-        s = "".join(map(chr, w.code[a : a + n].tolist()))
+        s = whole[a : a + n]
         if 3 <= n <= 12:
             out.add(s)
         for k in sizes:
