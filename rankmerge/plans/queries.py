@@ -532,7 +532,7 @@ def _(spark, d):
     return joined.agg(F.count("*").alias("resolved")).join(fact.agg(F.count("*").alias("rows"))).join(dim.agg(F.count("*").alias("referred"))).select("rows", "referred", "resolved")
 
 
-@register("drift_keys_by_day", "SELECT CAST(ts AS DATE) AS day, event_type, unnest(json_keys(props)) AS key, count(*) AS n FROM events GROUP BY ALL")
+@register("drift_keys_by_day", "SELECT day, event_type, key, count(*) AS n FROM (SELECT CAST(ts AS DATE) AS day, event_type, unnest(json_keys(props)) AS key FROM events) GROUP BY ALL")
 def _(spark, d):
     return drift.keys_by_day(read(spark, d, "events"))
 
