@@ -99,7 +99,9 @@ def test_expert_needs_a_constraint_where_the_ranking_is_late():
     rows = [(b, x, 1000 - x) for b, x in enumerate((900, 800, 20, 700, 100, 950, 960, 970, 980, 990))]
     target = {b: b != 4 for b, _, _ in rows}
     assert measures.simulated_expert(rows, target)[0] == 1  # one bit differs from the best vector
-    assert measures.simulated_expert(rows, target, "scan", most=10) == (0, -1)
+    # flips below the target's 960: none, 400, 600, 800, 800, 900, 920, 940
+    assert measures.simulated_expert(rows, target, "scan", most=8) == (0, -1)
+    assert measures.simulated_expert(rows, target, "scan", most=10) == (0, 9)
 
 
 def test_integration_is_complete(spark):
