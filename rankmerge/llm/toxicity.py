@@ -23,6 +23,7 @@ from __future__ import annotations
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -34,24 +35,29 @@ from .textkernel import BASES, mix, prefix, spans
 
 ORDER, DECAY, LANDMARKS, MAX_ROWS = 3, 0.6, 64, 20_000
 LONG, STEP, SLICE_CHARS = 24, 12, 1 << 20
+PAIRS, KNOWN_WORDS, KNOWN_PAIRS = 2048, 400_000, 4_000_000
 
 
 def string_kernel(s: np.ndarray, t: np.ndarray, order: int = ORDER, decay: float = DECAY) -> np.ndarray:
     """Gap-weighted subsequence kernel of row pairs of s and t: code points, 0 for padding."""
     n, ls = s.shape
     lt = t.shape[1]
-    match = (s[:, :, None] == t[:, None, :]) & (s[:, :, None] != 0)
+    s, t = np.ascontiguousarray(s.T), np.ascontiguousarray(t.T)
     d2 = decay * decay
-    inner = np.ones((ls + 1, lt + 1, n))
-    for _ in range(order - 1):
-        new = np.zeros_like(inner)
-        for j in range(1, ls + 1):
-            run = np.zeros(n)
-            for k in range(1, lt + 1):
-                run = decay * run + d2 * match[:, j - 1, k - 1] * inner[j - 1, k - 1]
-                new[j, k] = decay * new[j - 1, k] + run
-        inner = new
-    return d2 * np.einsum("njk,jkn->n", match, inner[:-1, :-1])
+    # row j of a level needs only row j - 1 of itself and of the level below; the lowest is 1 everywhere
+    levels = [np.zeros((lt, n)) for _ in range(order - 1)]
+    total, met, step = np.zeros((lt, n)), np.empty((lt, n)), np.empty((lt, n))
+    for j in range(ls):
+        np.multiply((t == s[j]) & (s[j] != 0), d2, out=met)
+        total += met * levels[-1] if levels else met
+        for i in range(order - 2, -1, -1):
+            # a level's column k stands for prefixes of k characters, and column 0 of all but the lowest is 0
+            np.multiply(met, levels[i - 1], out=step) if i else np.copyto(step, met)
+            for k in range(1, lt):
+                step[k] += decay * step[k - 1]
+            levels[i] *= decay
+            levels[i][1:] += step[:-1]
+    return total.sum(axis=0)
 
 
 def as_codes(words: list[str], width: int) -> np.ndarray:
@@ -76,6 +82,7 @@ class Words:
     size: np.ndarray
     place: np.ndarray
     text: np.ndarray
+    key: np.ndarray
 
     def spell(self, at: np.ndarray) -> np.ndarray:
         col = np.arange(LONG)
@@ -95,7 +102,7 @@ def words_of(texts: list[str | None]) -> Words:
     code_, word, text = code[at], word[at], np.searchsorted(stop, at, "right")
     if not len(at):
         none = np.zeros(0, np.int64)
-        return Words(code_, none, none, none, none)
+        return Words(code_, none, none, none, none, none.astype(np.uint64))
     head = np.flatnonzero(np.append([True], word[1:] != word[:-1]))
     size = np.diff(np.append(head, len(word)))
     alone = (size == 1)
@@ -108,8 +115,35 @@ def words_of(texts: list[str | None]) -> Words:
     start = head[of] + k * STEP
     size = np.minimum(LONG, head[of] + size[of] - start)
     key = mix(spans(prefix(code_, BASES[0]), start, start + size, BASES[0]) + size.astype(np.uint64))
-    _, first, place = np.unique(key, return_index=True, return_inverse=True)
-    return Words(code_, start[first], size[first], place, text[start])
+    key, first, place = np.unique(key, return_index=True, return_inverse=True)
+    return Words(code_, start[first], size[first], place, text[start], key)
+
+
+@dataclass
+class Known:
+    """Comparisons of words met before, by hash of the word: results are those of computing them anew."""
+
+    key: np.ndarray
+    start: np.ndarray
+    mark: np.ndarray
+    value: np.ndarray
+
+    @classmethod
+    def none(cls) -> Known:
+        return cls(np.zeros(0, np.uint64), np.zeros(1, np.int64), np.zeros(0, np.int64), np.zeros(0, np.float32))
+
+    def take(self, at: np.ndarray) -> Known:
+        many = self.start[at + 1] - self.start[at]
+        start = np.append(0, np.cumsum(many))
+        pair = np.repeat(self.start[at] - start[:-1], many) + np.arange(int(start[-1]))
+        return Known(self.key[at], start, self.mark[pair], self.value[pair])
+
+    def merged(self, other: Known) -> Known:
+        if not len(self.key) or not len(other.key):
+            return self if len(self.key) else other
+        key = np.concatenate([self.key, other.key])
+        both = Known(key, np.append(self.start, self.start[-1] + other.start[1:]), np.concatenate([self.mark, other.mark]), np.concatenate([self.value, other.value]))
+        return both.take(np.argsort(key, kind="stable"))
 
 
 class Landmarks:
@@ -124,12 +158,16 @@ class Landmarks:
         scaled = self.kernel / np.outer(self.own, self.own)
         value, vector = np.linalg.eigh(scaled / max(scaled.max(initial=0), 1e-12)) if m else (np.zeros(0), np.zeros((0, 0)))
         self.whiten = vector / np.sqrt(np.maximum(value, 1e-3)) @ vector.T if m else np.zeros((0, 0))
+        self.known = Known.none()
         self.bits = []
         for s in strings:
             c = np.array([ord(x) for x in s], np.uint32)
             x, y = _pair_bits(c[:-1], c[1:])
             self.bits.append((np.bitwise_or.reduce(x), np.bitwise_or.reduce(y)))
 
+    def __getstate__(self) -> dict:
+        return self.__dict__ | {"known": Known.none()}
+
     def compare(self, texts: list[str | None]) -> np.ndarray:
         """For each text and landmark, the best comparison of any word, at most 1."""
         out = np.zeros((len(texts), len(self.strings)), np.float32)
@@ -147,17 +185,37 @@ class Landmarks:
         w = words_of(texts)
         if not len(w.start) or not self.strings:
             return
+        known = self.known
+        at = np.searchsorted(known.key, w.key)
+        hit = at < len(known.key)
+        hit[hit] = known.key[at[hit]] == w.key[hit]
+        fresh = np.flatnonzero(~hit)
+        mark, value, count = self._pairs(w, fresh)
+        new = Known(w.key[fresh], np.append(0, np.cumsum(count)), mark, value)
+        have = known.take(at[hit]).merged(new)
+        self.known = have if len(known.key) + len(fresh) > KNOWN_WORDS or len(known.mark) + len(mark) > KNOWN_PAIRS else known.merged(new)
+        lo, many = have.start[w.place], (have.start[1:] - have.start[:-1])[w.place]
+        some = np.flatnonzero(many)
+        many = many[some]
+        at = np.repeat(lo[some] - (np.cumsum(many) - many), many) + np.arange(int(many.sum()))
+        np.maximum.at(out, (np.repeat(w.text[some], many), have.mark[at]), have.value[at])
+
+    def _pairs(self, w: Words, of: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Landmarks and comparisons of some words, word by word, and how many each word has."""
+        start, size = w.start[of], w.size[of]
+        if not len(of):
+            return np.zeros(0, np.int64), np.zeros(0, np.float32), np.zeros(0, np.int64)
         # bits of neighbouring pairs and of pairs with one character between, or-ed by word
-        n = int(w.size.sum())
-        base = np.repeat(w.start - (np.cumsum(w.size) - w.size), w.size) + np.arange(n)
-        left = np.repeat(w.start + w.size, w.size) - base
+        n = int(size.sum())
+        head = np.cumsum(size) - size
+        base = np.repeat(start - head, size) + np.arange(n)
+        left = np.repeat(start + size, size) - base
         c = w.code[base]
         bits = [np.zeros(n, np.uint64) for _ in range(2)]
         for step in (1, 2):
             ok = left > step
             for b, x in zip(bits, _pair_bits(c[ok], w.code[base[ok] + step]), strict=True):
                 b[ok] |= x
-        head = np.cumsum(w.size) - w.size
         one, two = (np.bitwise_or.reduceat(b, head) for b in bits)
         found_w, found_l = [], []
         for k, (x, y) in enumerate(self.bits):
@@ -166,33 +224,28 @@ class Landmarks:
             found_w.append(hit)
             found_l.append(np.full(len(hit), k))
         word, mark = np.concatenate(found_w), np.concatenate(found_l)
-        if not len(word):
-            return
-        by = np.argsort(w.size[word], kind="stable")  # pairs of like length together, so that little is padding
+        by = np.argsort(size[word], kind="stable")  # pairs of like length together, so that little is padding
         word, mark = word[by], mark[by]
         value = np.empty(len(word), np.float32)
-        for i in range(0, len(word), 4096):
-            a, b = word[i : i + 4096], mark[i : i + 4096]
-            value[i : i + 4096] = np.minimum(1.0, string_kernel(w.spell(a)[:, : int(w.size[a[-1]])], self.codes[b], self.order, self.decay) / self.own[b])
+        for i in range(0, len(word), PAIRS):
+            a, b = word[i : i + PAIRS], mark[i : i + PAIRS]
+            value[i : i + PAIRS] = np.minimum(1.0, string_kernel(w.spell(of[a])[:, : int(size[a[-1]])], self.codes[b], self.order, self.decay) / self.own[b])
         by = np.argsort(word, kind="stable")
-        word, mark, value = word[by], mark[by], value[by]
-        lo, hi = np.searchsorted(word, w.place), np.searchsorted(word, w.place, "right")
-        some = np.flatnonzero(hi > lo)
-        many = (hi - lo)[some]
-        at = np.repeat(lo[some] - (np.cumsum(many) - many), many) + np.arange(int(many.sum()))
-        np.maximum.at(out, (np.repeat(w.text[some], many), mark[at]), value[at])
+        return mark[by], value[by], np.bincount(word, minlength=len(of))
+
+
+@lru_cache(50_000)
+def _word_grams(s: str, sizes: tuple[int, ...]) -> tuple[str, ...]:
+    own = [s] if 3 <= len(s) <= 12 else []
+    return (*own, *(s[i : i + k] for k in sizes for i in range(len(s) - k + 1)))
 
 
-def _grams(text: str | None, sizes=(4, 5, 6)) -> set[str]:
+def _grams(text: str | None, sizes: tuple[int, ...] = (4, 5, 6)) -> set[str]:
     w = words_of([text])
     out: set[str] = set()
     whole = w.code.astype("<u4").tobytes().decode("utf-32-le")
     for a, n in zip(w.start.tolist(), w.size.tolist(), strict=True):
-        s = whole[a : a + n]
-        if 3 <= n <= 12:
-            out.add(s)
-        for k in sizes:
-            out.update(s[i : i + k] for i in range(n - k + 1))
+        out.update(_word_grams(whole[a : a + n], sizes))
     return out
 
 
