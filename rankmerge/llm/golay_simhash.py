@@ -146,7 +146,7 @@ def simhash_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str
         for p in parts:
             buf, off = column_bytes(p.column(text_col))
             out = np.zeros(p.num_rows, np.uint64)
-            for i, j in slices(off):
+            for i, j in slices(off, 1 << 18):
                 part = LOWER[buf[off[i] : off[j]]]
                 starts, ends, first = word_bounds(part, off[i : j + 1] - off[i])
                 # words joined by one space: shingles are slices of it

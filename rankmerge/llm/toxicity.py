@@ -34,8 +34,8 @@ from .common import stored
 from .textkernel import BASES, mix, prefix, spans
 
 ORDER, DECAY, LANDMARKS, MAX_ROWS = 3, 0.6, 64, 20_000
-LONG, STEP, SLICE_CHARS = 24, 12, 1 << 20
-PAIRS, KNOWN_WORDS, KNOWN_PAIRS = 2048, 400_000, 4_000_000
+LONG, STEP, SLICE_CHARS = 24, 12, 1 << 18
+PAIRS, KNOWN_WORDS, KNOWN_PAIRS = 2048, 200_000, 1_500_000
 
 
 def string_kernel(s: np.ndarray, t: np.ndarray, order: int = ORDER, decay: float = DECAY) -> np.ndarray:
@@ -234,7 +234,7 @@ class Landmarks:
         return mark[by], value[by], np.bincount(word, minlength=len(of))
 
 
-@lru_cache(50_000)
+@lru_cache(20_000)
 def _word_grams(s: str, sizes: tuple[int, ...]) -> tuple[str, ...]:
     own = [s] if 3 <= len(s) <= 12 else []
     return (*own, *(s[i : i + k] for k in sizes for i in range(len(s) - k + 1)))
@@ -262,6 +262,7 @@ def _counted(rows: DataFrame, text_col: str, wanted=None) -> DataFrame:
                 count = Counter()
         if count:
             yield pa.record_batch({"gram": list(count), "n": pa.array(count.values(), pa.int64())})
+        _word_grams.cache_clear()  # workers live on
 
     return rows.select(text_col).mapInArrow(run, "gram string, n long").groupBy("gram").agg(F.sum("n").alias("n"))
 
@@ -370,6 +371,7 @@ def score(docs: DataFrame, model: Model, text_col: str = "text", keep: tuple[str
     def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for p in parts:
             yield pa.record_batch({c: p.column(c) for c in keep} | {"score": pa.array(shared.value.score(p.column(text_col).to_pylist()))})
+        shared.value.landmarks.known = Known.none()  # workers live on
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
     return docs.select(*dict.fromkeys([*keep, text_col])).mapInArrow(run, f"{schema}, score double")
