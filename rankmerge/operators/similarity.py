@@ -8,6 +8,10 @@ among attributes in the other's reach, weakened by the difference of levels.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -96,3 +100,109 @@ def directed_hausdorff(distances: DataFrame, left_set: str, left_obj: str, right
     outer = {"mean": F.avg, "max": F.max, "min": F.min, "median": lambda c: F.percentile(c, 0.5)}[how]
     near = point_to_set(distances, [left_set, left_obj], right_set, d)
     return near.groupBy(left_set, right_set).agg(outer("d").alias("distance")).withColumn("similarity", 1 - F.col("distance"))
+
+
+def _nearest(common: int):
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows sorted by (slice, side): the slice's own sets, then every set there is, with the sets' names in order."""
+        def lists(p: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+            words = p.column("w")
+            off = np.asarray(words.offsets).astype(np.int64)
+            return np.asarray(words.values)[off[0] : off[-1]], off - off[0]
+
+        def index(batches: list[pa.RecordBatch]) -> None:
+            """Words of the slice by falling frequency: the first are columns of a dense matrix, the others an inverted index."""
+            nonlocal vocabulary, column, size, dense, postings, best, seen, first
+            pieces = [lists(p) for p in batches]
+            flat = np.concatenate([x for x, _ in pieces])
+            size = np.concatenate([np.diff(o) for _, o in pieces])
+            vocabulary, at, many = np.unique(flat, return_inverse=True, return_counts=True)
+            column = np.empty(len(vocabulary), np.int64)
+            column[np.argsort(-many, kind="stable")] = np.arange(len(vocabulary))
+            row, at = np.repeat(np.arange(len(size)), size), column[at]
+            dense = np.zeros((min(common, len(vocabulary)), len(size)), np.float32)
+            head = at < len(dense)
+            dense[at[head], row[head]] = 1
+            order = np.argsort(at[~head], kind="stable")
+            postings = row[~head][order], np.searchsorted(at[~head][order], np.arange(len(vocabulary) + 1))
+            best, seen, first = [], [], [p.select(["left_set", "obj"]) for p in batches]
+
+        def meet(words: np.ndarray, off: np.ndarray, names: list[str]) -> None:
+            """Least distance of each own set to the sets of each name so far."""
+            place = np.minimum(np.searchsorted(vocabulary, words), max(0, len(vocabulary) - 1))
+            row = np.repeat(np.arange(len(off) - 1), np.diff(off))
+            known = vocabulary[place] == words if len(vocabulary) else np.zeros(len(words), bool)
+            at, row = column[place[known]] if len(vocabulary) else place[known], row[known]
+            head = at < len(dense)
+            few = np.zeros((len(names), len(dense)), np.float32)
+            few[row[head], at[head]] = 1
+            both = (few @ dense).astype(np.float64)
+            member, start = postings
+            low, at = start[at[~head]], at[~head]
+            many = start[at + 1] - low
+            place = np.repeat(low - np.cumsum(many) + many, many) + np.arange(many.sum())
+            both += np.bincount(np.repeat(row[~head] * len(size), many) + member[place], minlength=both.size).reshape(both.shape)
+            union = np.diff(off)[:, None] + size[None, :] - both
+            d = 1 - np.divide(both, union, out=np.zeros_like(both), where=union > 0)
+            cut = [0, *(k for k in range(1, len(names)) if names[k] != names[k - 1])]
+            for name, least in zip([names[k] for k in cut], np.minimum.reduceat(d, cut, axis=0), strict=True):
+                if seen and seen[-1] == name:
+                    best[-1] = np.minimum(best[-1], least)
+                else:
+                    seen.append(name)
+                    best.append(least)
+
+        def result() -> Iterator[pa.RecordBatch]:
+            at = 0
+            for p in first:
+                for name, least in zip(seen, best, strict=True):
+                    out = pa.record_batch({"left_set": p.column("left_set"), "obj": p.column("obj"), "right_set": pa.array([name] * p.num_rows, pa.string()), "d": pa.array(least[at : at + p.num_rows])})
+                    yield out.filter(pa.compute.not_equal(out.column("left_set"), out.column("right_set")))
+                at += p.num_rows
+
+        import pyarrow.compute  # noqa: F401
+
+        vocabulary = column = size = dense = postings = best = seen = first = None
+        own, slice_ = [], None
+        for p in parts:
+            for k in np.unique(np.asarray(p.column("slice"))):
+                q = p.filter(pa.compute.equal(p.column("slice"), pa.scalar(k, p.column("slice").type)))
+                if k != slice_:
+                    if first is not None:
+                        yield from result()
+                    own, slice_, first = [], k, None
+                side = np.asarray(q.column("side"))
+                cut = int(np.searchsorted(side, 1))
+                if cut:
+                    own.append(q.slice(0, cut))
+                if cut < q.num_rows and own:
+                    if first is None:
+                        index(own)
+                    q = q.slice(cut)
+                    words, off = lists(q)
+                    names = q.column("left_set").to_pylist()
+                    step = max(1, (1 << 19) // len(size))
+                    for i in range(0, q.num_rows, step):
+                        j = min(i + step, q.num_rows)
+                        meet(words[off[i] : off[j]], off[i : j + 1] - off[i], names[i:j])
+        if first is not None:
+            yield from result()
+
+    return run
+
+
+def nearest_sets(sets: DataFrame, slice_words: int = 4_000_000, least_slices: int = 8, common: int = 512) -> DataFrame:
+    """left_set, obj, right_set, d: Jaccard distance of each object's word set to the nearest of each other set's objects.
+
+    sets: left_set, obj, words (distinct). Exact over all objects: each slice of them holds an inverted index of its words, and
+    every object streams past each slice; a task keeps the least distance by object and set, so pairs are never rows. Work grows
+    with the square of the objects. Words are told apart by 64-bit hashes. Objects without a set count nowhere; two without
+    words are at distance 1.
+    """
+    kind = sets.schema["obj"].dataType.simpleString()
+    rows = sets.where("left_set is not null").select("left_set", "obj", F.transform("words", lambda w: F.xxhash64(w)).alias("w"))
+    n = max(least_slices, -(-int(rows.agg(F.sum(F.size("w").cast("long"))).first()[0] or 0) // slice_words))
+    own = rows.withColumn("slice", F.pmod(F.xxhash64("left_set", "obj"), F.lit(n)).cast("int")).withColumn("side", F.lit(0))
+    every = rows.withColumn("slice", F.explode(F.sequence(F.lit(0), F.lit(n - 1)))).withColumn("side", F.lit(1))
+    dealt = own.unionByName(every).repartition(n, "slice").sortWithinPartitions("slice", "side", "left_set")
+    return dealt.select("slice", "side", "left_set", "obj", "w").mapInArrow(_nearest(common), f"left_set string, obj {kind}, right_set string, d double")

@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import scenarios as sc
-from ..functions import cosine_distance, jaccard, kappa
+from ..functions import cosine_distance, kappa
+from ..llm.common import ship
 from ..model import Scenario, local_frame, settled
 from ..operators import baselines, combine, cost, lam, measures, similarity, topk
 from ..sources import ingest, match
@@ -187,14 +188,27 @@ l AS (SELECT DISTINCT source AS s FROM t), f AS (SELECT s FROM l ORDER BY s LIMI
 p AS (SELECT a.source AS left_set, a.doc_id, b.source AS right_set, min(CASE WHEN len(a.w) + len(b.w) = 0 THEN 1 ELSE 1 - len(list_intersect(a.w, b.w)) / (len(a.w) + len(b.w) - len(list_intersect(a.w, b.w))) END) AS d FROM t a JOIN t b ON a.source <> b.source WHERE a.source IN (SELECT s FROM f) AND b.source IN (SELECT s FROM f) GROUP BY ALL)
 SELECT left_set, right_set, round(avg(d), 5) AS distance FROM p GROUP BY ALL""")
 def _(spark, d):
-    """Token sets of the first four sources (the workload's fixture caps sets at 64 words)."""
-    words = F.filter(F.split(F.lower(F.coalesce("text", F.lit(""))), "[^a-z]+"), lambda w: w != "")
-    t = read(spark, d, "documents").where("lang = 'en'").select("source", "doc_id", F.array_distinct(F.slice(words, 1, 64)).alias("w"))
+    """Token sets of the first four sources, as the SQL has them (English, 64 words); the whole tables: hausdorff_source_tokens_whole."""
+    t = read(spark, d, "documents").where("lang = 'en'").select("source", "doc_id", F.array_distinct(F.slice(text_words(), 1, 64)).alias("w"))
     four = F.broadcast(t.select("source").distinct().orderBy("source").limit(4))
-    t = t.join(four, "source")
-    pairs = t.select(F.col("source").alias("left_set"), "doc_id", "w").join(t.select(F.col("source").alias("right_set"), F.col("w").alias("x")), F.col("left_set") != F.col("right_set"))
-    dist = pairs.select("left_set", "doc_id", "right_set", (1 - jaccard(F.col("w"), F.col("x"))).alias("d"))
-    return similarity.directed_hausdorff(dist, "left_set", "doc_id", "right_set").select("left_set", "right_set", F.round("distance", 5).alias("distance"))
+    return source_distances(t.join(four, "source"))
+
+
+def text_words() -> Column:
+    return F.filter(F.split(F.lower(F.coalesce("text", F.lit(""))), "[^a-z]+"), lambda w: w != "")
+
+
+def source_distances(t: DataFrame) -> DataFrame:
+    """t: source, doc_id, w (distinct words)."""
+    ship(t.sparkSession)
+    dist = similarity.nearest_sets(t.select(F.col("source").alias("left_set"), F.col("doc_id").alias("obj"), F.col("w").alias("words")))
+    return similarity.directed_hausdorff(dist, "left_set", "obj", "right_set").select("left_set", "right_set", F.round("distance", 5).alias("distance"))
+
+
+@register("hausdorff_source_tokens_whole")
+def _(spark, d):
+    """All sources, all languages, whole texts. All pairs are too many for SQL; tests compare with brute force."""
+    return source_distances(read(spark, d, "documents").select("source", "doc_id", F.array_distinct(text_words()).alias("w")))
 
 
 @register("walk_mass_star", f"WITH RECURSIVE {o.graph('star')}, {o.walks(4)} SELECT side AS schema_id, root, level, concept AS concept_id, round(sum(mass), 6) AS mass FROM walk GROUP BY ALL")

@@ -139,3 +139,28 @@ def test_fold_has_no_python_and_similarity_no_product(spark):
     assert "Python" not in plan and "Pandas" not in plan
     plan = similarity.similarity_table(sc.scenario(spark, "split"), levels=1)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "NestedLoop" not in plan
+
+
+def test_source_distances_take_whole_tables(spark, tmp_path):
+    from rankmerge.plans.queries import QUERIES
+
+    r = random.Random(5)
+    word = lambda: r.choice("aeiou") * r.randint(1, 3) + r.choice("bcdfg") * r.randint(1, 3)
+    rows = [(i, " ".join(word() for _ in range(r.choice([0, 3, 70, 300]))) if i % 9 else None, r.choice(["en", "de", None]), f"s{i % 6}" if i % 11 else None) for i in range(90)]
+    rows += [(200, "Same words, same WORDS", "fr", "s0"), (201, "words same", "es", "s5"), (200, "other", "fr", "s0")]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    import re
+
+    sets = [(s, i, set(re.findall("[a-z]+", (t or "").lower()))) for i, t, _, s in rows if s]
+    near = {}
+    for s, i, a in sets:
+        for t, _, b in sets:
+            if s != t:
+                near[s, i, t] = min(near.get((s, i, t), 1), 1 - len(a & b) / len(a | b) if a | b else 1)
+    want = {}
+    for (s, _, t), d in near.items():
+        want.setdefault((s, t), []).append(d)
+    got = {(x.left_set, x.right_set): x.distance for x in QUERIES["hausdorff_source_tokens_whole"](spark, str(tmp_path)).collect()}
+    assert got == pytest.approx({k: sum(v) / len(v) for k, v in want.items()}, abs=1e-5) and len(got) == 30
+    few = similarity.nearest_sets(spark.createDataFrame([(s, i, sorted(w)) for s, i, w in sets], "left_set string, obj long, words array<string>"), slice_words=500, common=7)
+    assert {(x.left_set, x.obj, x.right_set): x.d for x in few.groupBy("left_set", "obj", "right_set").agg(F.min("d").alias("d")).collect()} == pytest.approx(near)
