@@ -1,0 +1,197 @@
+"""Near-duplicates by the Jaccard similarity of word shingles, exact at a threshold.
+
+Shingle sets are ordered by one order for all, common shingles last. Two sets that are similar enough share a shingle among
+the first few of each (the prefix), so sets meet in the buckets of their prefixes' shingles; sizes and places in the order
+bound what they can share, and the pairs left are verified on whole sets. No pair at the threshold or above is missed.
+
+A bucket first links neighbours only; once these are verified, it gives the pairs whose components still differ. So a group of
+many near copies costs a few links a member, not all its pairs. Equal sets are one class from the start.
+
+The order is free: which shingles are common is estimated on a sample of the texts, and changes cost, never results.
+Classes and shingles are told apart by 64-bit hashes.
+
+Cases: null and empty texts have one shingle, the empty one, and are alike; fewer words than a shingle: the whole sequence is
+one; ASCII letters count without case; repeated rows share a component, named by its least id; null ids count as no name unless
+a component has no other.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from .common import partitions, stored
+from .golay_simhash import components
+from .textkernel import LOWER, column_bytes, mix, shingles, slices, word_bounds, word_hashes
+
+SHINGLE, THRESHOLD = 5, (4, 5)
+SAMPLE, COMMON, LISTED = 16, 3, 1 << 20
+
+
+def shingle_sets(column: pa.Array, k: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """For slices of rows: the distinct shingles, sorted in each row; offsets of rows; class of each row."""
+    buf, off = column_bytes(column)
+    for i, j in slices(off, 1 << 18):
+        part = LOWER[buf[off[i] : off[j]]]
+        starts, ends, first = word_bounds(part, off[i : j + 1] - off[i])
+        h, row = shingles(word_hashes(part, starts, ends), first, k)
+        order = np.lexsort((h, row))
+        h, row = h[order], row[order]
+        new = np.append([True], (h[1:] != h[:-1]) | (row[1:] != row[:-1]))[: len(h)]
+        h, row = h[new], row[new]
+        to = np.searchsorted(row, np.arange(j - i + 1))
+        total = np.add.reduceat(mix(h + np.uint64(0x9E3779B97F4A7C15)), to[:-1])
+        yield h, to, mix(total ^ np.diff(to).astype(np.uint64))
+
+
+def _classes(docs: DataFrame, id_col: str, text_col: str, k: int) -> DataFrame:
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for p in parts:
+            out = [(np.diff(to), cls) for _, to, cls in shingle_sets(p.column(text_col), k)] or [(np.zeros(0, np.int64), np.zeros(0, np.uint64))]
+            yield pa.record_batch({id_col: p.column(id_col), "cls": pa.array(np.concatenate([c for _, c in out]).view(np.int64)), "n": pa.array(np.concatenate([n for n, _ in out]).astype(np.int64))})
+
+    return docs.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {docs.schema[id_col].dataType.simpleString()}, cls long, n long")
+
+
+def _common(docs: DataFrame, text_col: str, k: int) -> np.ndarray:
+    """Sorted shingles that several classes of a sample hold."""
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for p in parts:
+            for h, to, cls in shingle_sets(p.column(text_col), k):
+                good = np.repeat(cls % np.uint64(SAMPLE) == 0, np.diff(to))
+                yield pa.record_batch({"cls": pa.array(np.repeat(cls, np.diff(to))[good].view(np.int64)), "key": pa.array(h[good].view(np.int64))})
+
+    many = docs.select(text_col).mapInArrow(run, "cls long, key long").distinct().groupBy("key").count().where(F.col("count") >= COMMON)
+    rows = many.orderBy(F.desc("count"), "key").limit(LISTED).select("key").toArrow().column("key")
+    return np.sort(np.asarray(rows).astype(np.int64).view(np.uint64))
+
+
+def _prefixes(docs: DataFrame, text_col: str, k: int, threshold: tuple[int, int]) -> DataFrame:
+    """key, cls, n, place: the shingles of each class's prefix that other classes' prefixes hold too."""
+    num, den = threshold
+    listed = docs.sparkSession.sparkContext.broadcast(_common(docs, text_col, k))
+
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        common = listed.value
+        for p in parts:
+            for h, to, cls in shingle_sets(p.column(text_col), k):
+                n = np.diff(to)
+                at = np.minimum(np.searchsorted(common, h), max(0, len(common) - 1))
+                late = common[at] == h if len(common) else np.zeros(len(h), bool)
+                row = np.repeat(np.arange(len(n)), n)
+                h = h[np.lexsort((h, late, row))]
+                place = np.arange(len(h)) - to[:-1][row]
+                keep = place < (n - -(-n * num // den) + 1)[row]
+                row, h, place = row[keep], h[keep], place[keep]
+                yield pa.record_batch({"key": pa.array(h.view(np.int64)), "cls": pa.array(cls[row].view(np.int64)), "n": pa.array(n[row]), "place": pa.array(place)})
+
+    def shared(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for q in _runs(parts):
+            key = np.asarray(q.column("key"))
+            same = key[1:] == key[:-1]
+            yield q.filter(pa.array(np.append([False], same) | np.append(same, [False])))
+
+    every = docs.select(text_col).mapInArrow(run, "key long, cls long, n long, place long").distinct()
+    return every.repartition(partitions(docs.sparkSession), "key").sortWithinPartitions("key").mapInArrow(shared, "key long, cls long, n long, place long")
+
+
+def _runs(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by key, in batches that hold every row of their keys."""
+    held: list[pa.RecordBatch] = []
+    for p in parts:
+        if not p.num_rows:
+            continue
+        key = np.asarray(p.column("key"))
+        if held and key[-1] == np.asarray(held[0].column("key"))[-1]:
+            held.append(p)
+            continue
+        cut = int(np.argmax(key == key[-1]))
+        whole = pa.Table.from_batches([*held, p.slice(0, cut)]).combine_chunks()
+        yield from whole.to_batches()
+        held = [p.slice(cut)]
+    if held:
+        yield from pa.Table.from_batches(held).combine_chunks().to_batches()
+
+
+def _pairs(entries: DataFrame, threshold: tuple[int, int], neighbours: bool) -> DataFrame:
+    """a, b: classes of one bucket that may be similar: neighbours only, or all of different labels."""
+    num, den = threshold
+
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for q in _runs(parts):
+            key, cls, n, place, label = (np.asarray(q.column(c)) for c in ("key", "cls", "n", "place", "label"))
+            head = np.flatnonzero(np.append([True], key[1:] != key[:-1]))
+            group = np.repeat(np.arange(len(head)), np.diff(np.append(head, len(key))))
+            mixed = np.minimum.reduceat(label, head) != np.maximum.reduceat(label, head)
+            i, d = np.flatnonzero(mixed[group]), 1
+            while True:
+                i = i[i + d < len(key)]
+                i = i[key[i] == key[i + d]]
+                if not len(i) or (neighbours and d > 1):
+                    break
+                j = i + d
+                most = np.minimum(n[i] - place[i], n[j] - place[j])
+                good = (label[i] != label[j]) & (most * (num + den) >= num * (n[i] + n[j])) & (np.minimum(n[i], n[j]) * den >= num * np.maximum(n[i], n[j]))
+                if good.any():
+                    x, y = cls[i[good]], cls[j[good]]
+                    yield pa.record_batch({"a": pa.array(np.minimum(x, y)), "b": pa.array(np.maximum(x, y))})
+                d += 1
+
+    dealt = entries.repartition(partitions(entries.sparkSession), "key").sortWithinPartitions("key", "cls")
+    return dealt.mapInArrow(run, "a long, b long").distinct()
+
+
+def _verified(docs: DataFrame, pairs: DataFrame, one: DataFrame, id_col: str, text_col: str, k: int, threshold: tuple[int, int]) -> DataFrame:
+    """The pairs whose whole sets are similar enough."""
+    num, den = threshold
+    spark = docs.sparkSession
+    need = pairs.select(F.col("a").alias("cls")).union(pairs.select(F.col("b").alias("cls"))).distinct()
+    need = stored(need.join(one.select("cls", F.col("least").alias("owner")), "cls"), "need")
+    few = need.count() <= LISTED
+    wanted = spark.sparkContext.broadcast(np.sort(np.asarray(need.select("cls").toArrow().column("cls")).astype(np.int64)) if few else None)
+
+    def sets(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for p in parts:
+            at = 0
+            for h, to, cls in shingle_sets(p.column(text_col), k):
+                cls = cls.view(np.int64)
+                good = np.arange(len(cls)) if wanted.value is None else np.flatnonzero(np.isin(cls, wanted.value))
+                blob = [h[to[r] : to[r + 1]].tobytes() for r in good]
+                yield pa.record_batch({"owner": p.column(id_col).slice(at, len(cls)).take(pa.array(good)), "cls": pa.array(cls[good]), "words": pa.array(blob, pa.binary())})
+                at += len(cls)
+
+    def similar(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for p in parts:
+            good = []
+            for x, y in zip(p.column("x"), p.column("y"), strict=True):
+                u, v = (np.frombuffer(z.as_buffer(), np.uint64) for z in (x, y))
+                good.append(len(np.intersect1d(u, v, assume_unique=True)) * (num + den) >= num * (len(u) + len(v)))
+            yield p.select(["a", "b"]).filter(pa.array(good, pa.bool_()))
+
+    kind = docs.schema[id_col].dataType.simpleString()
+    have = docs.select(id_col, text_col).mapInArrow(sets, f"owner {kind}, cls long, words binary").alias("s")
+    have = have.join(need.alias("t"), (F.col("s.cls") == F.col("t.cls")) & F.col("s.owner").eqNullSafe(F.col("t.owner"))).select("s.cls", "words").dropDuplicates(["cls"])
+    have = stored(have, "sets")
+    met = pairs.join(have.select(F.col("cls").alias("a"), F.col("words").alias("x")), "a").join(have.select(F.col("cls").alias("b"), F.col("words").alias("y")), "b")
+    return stored(met.select("a", "b", "x", "y").mapInArrow(similar, "a long, b long"), "similar")
+
+
+def similar_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, threshold: tuple[int, int] = THRESHOLD) -> DataFrame:
+    """id, component_id (the least id of the rows that links at the threshold, num / den, reach)."""
+    rows = stored(_classes(docs, id_col, text_col, shingle), "classes")
+    one = stored(rows.groupBy("cls").agg(F.min(id_col).alias("least")), "class")
+    entries = stored(_prefixes(docs, text_col, shingle, threshold), "prefixes")
+    near = stored(_pairs(entries.withColumn("label", F.col("cls")), threshold, True), "pairs")
+    links = _verified(docs, near, one, id_col, text_col, shingle, threshold)
+    label = components(links).select(F.col("node").alias("cls"), "root")
+    named = entries.join(label, "cls", "left").select("key", "cls", "n", "place", F.coalesce("root", "cls").alias("label"))
+    far = stored(_pairs(named, threshold, False).join(near, ["a", "b"], "left_anti"), "pairs")
+    links = links.union(_verified(docs, far, one, id_col, text_col, shingle, threshold))
+    root = components(links).select(F.col("node").alias("cls"), "root")
+    home = one.join(root, "cls", "left").select("cls", "least", F.coalesce("root", "cls").alias("root"))
+    name = home.groupBy("root").agg(F.min("least").alias("component_id"))
+    return rows.join(stored(home.join(name, "root").select("cls", "component_id"), "home"), "cls").select(id_col, "component_id")

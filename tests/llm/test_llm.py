@@ -482,3 +482,41 @@ def test_pipeline(spark, tmp_path):
     five = corpus_pipeline.run(spark, str(tmp_path))
     assert five.count() > 0 and five.where("not decodes").count() == 0
     assert [n for n, _ in corpus_pipeline.STAGES] == ["toxicity", "near_duplicates", "repeated_passages", "mix", "tokens"]
+
+
+def least_of_similar(t: dict, k: int = 5) -> set:
+    low = {i: [bytes(c + 32 if 65 <= c <= 90 else c for c in x) for x in words(t[i])] for i in t}
+    sets = {i: {b" ".join(w[p : p + k]) for p in range(max(1, len(w) - k + 1))} for i, w in low.items()}
+    parent = {i: i for i in t}
+    find = lambda i: i if parent[i] == i else find(parent[i])
+    for i in t:
+        for j in t:
+            if i < j and 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j]):
+                a, b = find(i), find(j)
+                parent[max(a, b)] = min(a, b)
+    return {find(i) for i in t}
+
+
+def test_pipeline_keeps_one_of_similar_documents(spark):
+    import corpus_pipeline
+
+    r = random.Random(12)
+    t = {i: x or "" for i, x in ((row[0], row[1]) for row in corpus(3, 80))}
+    vocabulary = ["".join(r.choice("klmnopqr") for _ in range(5)) for _ in range(400)]
+    for base in range(12):
+        w = [r.choice(vocabulary) for _ in range(r.choice([60, 150, 400]))]
+        t[1000 + 20 * base] = " ".join(w)
+        for near in range(1, 8):  # similarities about 0.95 to 0.65
+            x = list(w)
+            for p in r.sample(range(len(w)), max(1, len(w) * near // 200)):
+                x[p] = f"new{r.random()}"
+            t[1000 + 20 * base + near] = " ".join(x).title() if near == 2 else " ".join(x)
+    hot = " ".join(r.choice(vocabulary) for _ in range(90))  # a group that shares all but a word, and a passage of dissimilar texts
+    for n in range(30):
+        t[3000 + n] = f"{hot} tail{n}"
+        t[4000 + n] = " ".join(hot.split()[:40] + [r.choice(vocabulary) for _ in range(60)])
+    df = spark.createDataFrame([(i, x or None, "en", "a", len(x)) for i, x in t.items()], SCHEMA).repartition(5)
+    common.ship(spark)
+    want = least_of_similar(t)
+    assert {x.doc_id for x in corpus_pipeline.drop_near_duplicates(spark, df, "").collect()} == want
+    assert len(want) < len(t) - 60
