@@ -130,6 +130,16 @@ def _(spark, d):
     return match.profile({t: (read(spark, d, t), cols) for t, cols in PROFILED.items()})
 
 
+EVERY_TABLE = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
+
+
+@register("column_profile_all")
+def _(spark, d):
+    """Every column of every table but the embeddings' vector, from the tables' schemas; tests compare with brute force."""
+    tables = {t: read(spark, d, t) for t in EVERY_TABLE}
+    return match.profile({t: (df, [c for c in df.columns if (t, c) != ("embeddings", "embedding")]) for t, df in tables.items()})
+
+
 _NAMES = {t: cols for t, cols in KEY_COLUMNS.items() if t in ("nation", "customer", "supplier", "orders", "lineitem")}
 _NAME_SQL = "WITH nm(attr, name) AS " + o.values([(f"{t}.{c}", c) for t, cols in _NAMES.items() for c in cols]) + """, t AS (SELECT attr, list_distinct(list_filter(regexp_split_to_array(lower(name), '[^a-z0-9]+'), lambda x: x <> '')) AS w FROM nm),
 m AS (SELECT a.attr AS left_attr, b.attr AS right_attr, len(list_intersect(a.w, b.w)) / len(list_distinct(list_concat(a.w, b.w))) AS score FROM t a, t b)"""
