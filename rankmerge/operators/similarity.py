@@ -8,6 +8,7 @@ among attributes in the other's reach, weakened by the difference of levels.
 
 from __future__ import annotations
 
+import warnings
 from collections.abc import Iterator
 
 import numpy as np
@@ -16,9 +17,10 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import kappa
-from ..model import UNIT, Scenario
+from ..model import UNIT, Scenario, settled
 
 KEY = ["scenario_id", "schema_id"]
+MOST_LEVELS = 32
 
 
 def roots(scn: Scenario) -> DataFrame:
@@ -26,30 +28,46 @@ def roots(scn: Scenario) -> DataFrame:
     return scn.concepts.join(scn.edges.select(*KEY, F.col("src_id").alias("concept_id")), [*KEY, "concept_id"], "left_anti")
 
 
-def walk_mass(scn: Scenario, levels: int = 6) -> DataFrame:
+def walk_mass(scn: Scenario, levels: int | None = None) -> DataFrame:
     """scenario_id, schema_id, root, level, concept_id, mass, share: what reaches each concept after `level` references.
 
-    Level tables are unrolled into one plan of small joins; the cap is needed where references cycle. Masses do not grow
-    from level to level, so what a cap leaves out is bounded by the last level's mass (residual_mass).
+    Masses do not grow from level to level, so what a cap leaves out is bounded by the mass that moves on from the last level
+    (residual_mass). Without `levels` there are as many as it takes to bring that below half a unit for every root, at most
+    MOST_LEVELS; what is then left is warned of. Each level is settled as it is made. With `levels` the level tables are
+    unrolled into one plan of small joins.
     """
     size = scn.concepts.select(*KEY, "concept_id", (F.col("n_attr") + F.col("n_has")).alias("parts"))
     hop = scn.edges.select(*KEY, F.col("src_id").alias("concept_id"), F.col("dst_id").alias("to"))
     level = size.select(*KEY, F.col("concept_id").alias("root"), F.lit(0).alias("level"), "concept_id", F.lit(1.0).alias("mass"), "parts")
     out = level
-    for k in range(1, levels + 1):
+    for k in range(1, (MOST_LEVELS if levels is None else levels) + 1):
         moved = level.join(hop, [*KEY, "concept_id"]).groupBy(*KEY, "root", F.col("to").alias("concept_id")).agg(F.sum(F.col("mass") / F.col("parts")).alias("mass"))
         level = moved.join(size, [*KEY, "concept_id"]).select(*KEY, "root", F.lit(k).alias("level"), "concept_id", "mass", "parts")
+        if levels is None:
+            level = settled(level)
         out = out.unionByName(level)
+        if levels is None:
+            left = _moving(level.withColumn("share", F.col("mass") / F.col("parts")), scn).agg(F.max("residual")).first()[0] or 0.0
+            if left < 0.5 / UNIT:
+                break
+    else:
+        if levels is None:
+            warnings.warn(f"walks stopped after {MOST_LEVELS} levels with a mass of {left} under way", stacklevel=2)
+    if levels is None:
+        out = settled(out)
     return out.withColumn("share", F.when(F.col("parts") > 0, F.col("mass") / F.col("parts")).otherwise(0.0)).drop("parts")
 
 
-def residual_mass(scn: Scenario, levels: int) -> DataFrame:
-    """For each root, the mass still under way after the last level: a bound of what more levels could add."""
-    last = walk_mass(scn, levels).where(F.col("level") == levels)
+def _moving(last: DataFrame, scn: Scenario) -> DataFrame:
     hop = scn.edges.groupBy(*KEY, F.col("src_id").alias("concept_id")).agg(F.count("*").alias("out"))
     return last.join(hop, [*KEY, "concept_id"]).groupBy(*KEY, "root").agg(F.sum(F.col("share") * F.col("out")).alias("residual"))
 
 
+def residual_mass(scn: Scenario, levels: int) -> DataFrame:
+    """For each root, the mass still under way after the last level: a bound of what more levels could add."""
+    return _moving(walk_mass(scn, levels).where(F.col("level") == levels), scn)
+
+
 def _directed(scn: Scenario, walks: DataFrame, pairs: DataFrame, alpha: float | None) -> DataFrame:
     """pairs: scenario_id, from_schema, from_attr, to_schema, to_attr, w."""
     attrs = scn.attributes.select(*KEY, "concept_id", "attr_id")
@@ -62,7 +80,7 @@ def _directed(scn: Scenario, walks: DataFrame, pairs: DataFrame, alpha: float |
     return total.withColumn("s", F.round(F.col("s") * UNIT).cast("long"))
 
 
-def similarity_table(scn: Scenario, alpha: float | None = 1.0, levels: int = 6) -> DataFrame:
+def similarity_table(scn: Scenario, alpha: float | None = 1.0, levels: int | None = None) -> DataFrame:
     """scenario_id, left_schema, right_schema, left_id, right_id, s_lr, s_rl of all pairs with any non-zero similarity."""
     walks = walk_mass(scn, levels)
     m = scn.matches

@@ -27,7 +27,7 @@ class Result:
     edges: DataFrame
 
 
-def integrate(scn: Scenario, k: int = 10, alpha: float | None = 1.0, how: str = "min", theta: tuple[float, float] = (1.0, 1.0), lam: str | float = "tuned", k_prime: int = 100, min_freq: float = 0.5, constraints: DataFrame | None = None, levels: int = 6, min_und: float = 0.0, rules: str = "merge_has", corr: DataFrame | None = None) -> Result:
+def integrate(scn: Scenario, k: int = 10, alpha: float | None = 1.0, how: str = "min", theta: tuple[float, float] = (1.0, 1.0), lam: str | float = "tuned", k_prime: int = 100, min_freq: float = 0.5, constraints: DataFrame | None = None, levels: int | None = None, min_und: float = 0.0, rules: str = "merge_has", corr: DataFrame | None = None) -> Result:
     """The k best integrated graphs of every scenario in scn, ranked. lam: tuned, stable, or a number in 0..1."""
     corr = settled(correspondences(similarity_table(scn, alpha, levels), min_und, how) if corr is None else corr)
     costs = cost.bit_costs(corr, *theta)

@@ -232,6 +232,8 @@ def _directed(name, **kw):
 
 for _name in ("star", "nest", "text", "party", "split", "cycle"):
     register(f"directed_similarity_{_name}", o.similarity(_name) + " SELECT * FROM corr")(_directed(_name))
+#: The cycle's query has the levels that its SQL has; this one goes on until less than half a unit is under way.
+register("directed_similarity_cycle_converged")(_directed("cycle", levels=None))
 register("similarity_nopenalty_star", o.similarity("star", None) + " SELECT * FROM corr")(_directed("star", alpha=None))
 for _a in (2.0, 5.0):
     register(f"similarity_alpha_{int(_a)}_star", o.similarity("star", _a) + " SELECT * FROM corr")(_directed("star", alpha=_a))

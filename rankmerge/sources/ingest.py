@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, DataType, MapType, StringType, StructField, StructType
 
-from ..model import ATTRIBUTES, EDGES, MATCHES, Scenario, counted, local_frame
+from ..model import ATTRIBUTES, EDGES, MATCHES, Scenario, counted, local_frame, settled
 
 
 def _element(t: DataType) -> StructType | None:
@@ -75,10 +75,11 @@ def validate(scn: Scenario) -> DataFrame:
     dangling = scn.edges.select("scenario_id", "schema_id", F.col("dst_id").alias("concept_id")).distinct().join(c, key, "left_anti").select(F.lit("dangling").alias("issue"), *key)
     twice = c.groupBy(*key).count().where("count > 1").select(F.lit("duplicate").alias("issue"), *key)
     hop = scn.edges.select("scenario_id", "schema_id", F.col("src_id").alias("a"), F.col("dst_id").alias("b")).distinct()
-    reach = hop
-    for _ in range(4):  # squares: paths of up to 16 references
+    reach, have = settled(hop), -1
+    while (many := reach.count()) > have:  # squares: paths twice as long each round, until none is new
+        have = many
         longer = reach.join(reach.select("scenario_id", "schema_id", F.col("a").alias("b"), F.col("b").alias("c")), ["scenario_id", "schema_id", "b"]).select("scenario_id", "schema_id", "a", F.col("c").alias("b"))
-        reach = reach.unionByName(longer).distinct()
+        reach = settled(reach.unionByName(longer).distinct())
     cyclic = reach.where("a = b").select(F.lit("cycle").alias("issue"), "scenario_id", "schema_id", F.col("a").alias("concept_id"))
     return dangling.unionByName(twice).unionByName(cyclic).withColumnRenamed("concept_id", "name")
 

@@ -179,3 +179,24 @@ def test_profile_covers_every_column(spark, tmp_path):
     got = {x[0]: tuple(x[1:]) for x in QUERIES["column_profile_all"](spark, str(tmp_path)).collect()}
     assert {k: v for k, v in got.items() if not k.endswith(".embedding")} == want
     assert "embeddings.embedding" not in got and "pages.embedding" in got
+
+
+def test_cycle_goes_on_until_nothing_is_under_way(spark):
+    from rankmerge.plans.queries import QUERIES
+
+    got = {(r.left_id, r.right_id): (r.s_lr, r.s_rl) for r in QUERIES["directed_similarity_cycle_converged"](spark, "").collect()}
+    for pair, want in {("employee", "worker"): 10**9, ("department", "unit"): 10**9, ("employee", "unit"): 10**9 // 2, ("department", "worker"): 10**9 // 2}.items():
+        assert got[pair] == pytest.approx((want, want), abs=1)
+
+
+def test_walks_of_deep_chains_and_long_cycles(spark):
+    from rankmerge.model import declare
+
+    chain = "; ".join(f"c{i}(a)->c{i + 1}" for i in range(12)) + "; c12(a)"
+    ring = "; ".join(f"r{i}(a)->r{(i + 1) % 41}" for i in range(41))
+    scn = declare(spark, "s", {"L": chain, "R": ring}, "")
+    whole = similarity.walk_mass(scn).where("schema_id = 'L'").join(scn.concepts.select("scenario_id", "schema_id", "concept_id", "n_attr"), ["scenario_id", "schema_id", "concept_id"])
+    assert {r.root: r.s for r in whole.groupBy("root").agg(F.sum(F.col("share") * F.col("n_attr")).alias("s")).collect()} == pytest.approx({f"c{i}": 1 for i in range(13)}, abs=1e-9)
+    assert {r.name for r in ingest.validate(scn).where("issue = 'cycle'").collect()} == {f"r{i}" for i in range(41)}
+    with pytest.warns(UserWarning, match="32 levels"):
+        similarity.walk_mass(declare(spark, "s", {"L": "x()->y; y()->x", "R": "z(a)"}, ""))
