@@ -520,3 +520,24 @@ def test_pipeline_keeps_one_of_similar_documents(spark):
     want = least_of_similar(t)
     assert {x.doc_id for x in corpus_pipeline.drop_near_duplicates(spark, df, "").collect()} == want
     assert len(want) < len(t) - 60
+
+
+def test_pipeline_drops_toxic_documents(spark, tmp_path):
+    import corpus_pipeline
+
+    common.ship(spark)
+    r = random.Random(8)
+    base = [x[1] for x in corpus(7, 120) if x[1]]
+    rows, labels = [], []
+    for i in range(300):
+        t = r.choice(base)[:400]
+        if i % 4 == 0:
+            t = t[:100] + " " + r.choice(["numskull", "dimwit", "blockhead"]) + " " + t[100:]
+        rows.append((i, t, "en", "a", len(t)))
+        labels.append((i, int(i % 4 == 0)))
+    df = spark.createDataFrame(rows, SCHEMA)
+    spark.createDataFrame(labels, "doc_id long, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    kept = sorted(tuple(x) for x in corpus_pipeline.drop_toxic(spark, df, str(tmp_path)).collect())
+    model = toxicity.train(toxicity.labelled_texts(df, spark.read.parquet(f"{tmp_path}/labels.parquet")))
+    assert kept == [x for x, s in zip(rows, model.score([x[1] for x in rows])) if s < 0.5]
+    assert sum((i in {x[0] for x in kept}) == bool(toxic) for i, toxic in labels) < 6
