@@ -5,7 +5,7 @@ a segment has one codeword within 3 bits and few within 4; the indices of the co
 of the one within 3 its own key. Two segments at distance 1 or less: the own key of either is a near key of the other.
 At distance 2 or less they share a near key.
 
-At most 3 differing bits fall on the three parts in one of these ways, and each has keys of 33 bits or more:
+At most 3 differing bits fall on the three parts in one of these ways, and each has keys of 30 bits or more:
 
 A. the rest agrees, and one segment differs in 1 bit or less: (rest, own key | near keys of that segment);
 B. one segment agrees, the other differs in 2 bits or less and one half of the rest agrees: (segment, near keys, half);
@@ -39,6 +39,8 @@ from .common import partitions, stored
 from .textkernel import LOWER, column_bytes, slices, word_bounds
 
 SEED, BITS, LIMIT = 42, 64, 3
+#: Fingerprints whose keys one task makes.
+TASK_PRINTS = 16_384
 #: Fixed value: the generator polynomial of the [23, 12] Golay code, x^11 + x^9 + x^7 + x^6 + x^5 + x + 1.
 GENERATOR = 0b101011100011
 _TABLE: dict[str, np.ndarray] = {}
@@ -240,7 +242,16 @@ def near_fingerprints(prints: DataFrame, limit: int = LIMIT, bucket_rows: int =
     if not 0 <= limit <= LIMIT:
         raise ValueError("the keys cover 3 bits at most")
     spark = prints.sparkSession
-    n = partitions(spark)
+    # the table is small and its fan-out is not: as many tasks as the keys need
+    n = max(partitions(spark), -(-prints.count() // TASK_PRINTS))
+    prints = stored(prints.select("fp").repartition(n, "fp").sortWithinPartitions("fp"), "dealt").repartition(n, "fp")
+    floor = max(1, bucket_rows // n)
+
+    def local(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Keys that this task holds more often than any key that is not heavy can be held by every task."""
+        have = [fuzzy_keys(np.asarray(p.column("fp")).view(np.uint64)[i : i + 4096])[1] for p in parts for i in range(0, p.num_rows, 4096)]
+        key, many = np.unique(np.concatenate(have), return_counts=True) if have else (np.zeros(0, np.int64),) * 2
+        yield pa.record_batch({"key": pa.array(key[many > floor]), "part": pa.array(many[many > floor].astype(np.int64))})
 
     def keyed(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for p in parts:
@@ -251,7 +262,8 @@ def near_fingerprints(prints: DataFrame, limit: int = LIMIT, bucket_rows: int =
                 yield pa.record_batch({"fp": pa.array(own[where].view(np.int64)), "key": pa.array(key), "side": pa.array(side)})
 
     keys = prints.mapInArrow(keyed, "fp long, key long, side int")
-    counts = keys.groupBy("key").agg(F.count("*").alias("many")).where(F.col("many") > bucket_rows)
+    # a key over bucket_rows is over its share in some task; what other tasks may hold of it unseen is at most floor each
+    counts = prints.mapInArrow(local, "key long, part long").groupBy("key").agg((F.sum("part") + F.lit(floor) * (F.lit(n) - F.count("*"))).alias("many")).where(F.col("many") > bucket_rows)
     heavy = stored(counts.select("key", F.ceil(F.col("many") / bucket_rows).cast("int").alias("chunks")), "heavy")
     if heavy.isEmpty():
         dealt = keys.select("key", F.lit(0).alias("lo"), F.lit(0).alias("hi"), "fp", "side", F.lit(0).alias("home"))
