@@ -9,9 +9,9 @@ from pyspark.sql import functions as F
 
 from .. import scenarios as sc
 from ..functions import cosine_distance, kappa
-from ..llm.common import ship
 from ..model import Scenario, local_frame, settled
 from ..operators import baselines, combine, cost, lam, measures, similarity, topk
+from ..shipping import ship
 from ..sources import ingest, match
 from ..streaming import drift
 from . import materialize, oracles as o
