@@ -275,13 +275,24 @@ def near_fingerprints(prints: DataFrame, limit: int = LIMIT, bucket_rows: int =
     return sorted_.mapInArrow(_links(limit), "a long, b long").distinct()
 
 
-def components(links: DataFrame) -> DataFrame:
+def _solved(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """All links in one task: every node and the least node of its component."""
+    have = [(np.asarray(p.column("a")), np.asarray(p.column("b"))) for p in parts]
+    if have:
+        node, root = forest(*(np.concatenate(x) for x in zip(*have, strict=True)))
+        alone = np.unique(root)
+        yield pa.record_batch({"node": pa.array(np.concatenate([node, alone])), "root": pa.array(np.concatenate([root, alone]))})
+
+
+def components(links: DataFrame, few: int = 1 << 20) -> DataFrame:
     """node and root (the least node that it reaches) of every node of links a, b, by rounds over stored tables.
 
     Each round hooks every node's root under the least root among its neighbours', then jumps pointers. Rounds grow
-    with the logarithm of the longest path.
+    with the logarithm of the longest path. Up to `few` links are solved by one task instead, whose memory that bounds.
     """
     edges = stored(links.where("a <> b").select("a", "b"), "edges")
+    if edges.count() <= few:
+        return stored(edges.repartition(1).mapInArrow(_solved, "node long, root long"), "labels")
     both = edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
     label = stored(both.groupBy(F.col("a").alias("node")).agg(F.least("node", F.min("b")).alias("root")), "labels")
     while True:

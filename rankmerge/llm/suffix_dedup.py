@@ -3,16 +3,21 @@
 A byte goes if a string of `width` bytes that covers it also starts in a document with a smaller id; strings are judged
 on the input, and never cross documents.
 
-Suffixes are sorted only as deep as `width` bytes, and only where a q-gram bucket holds places of two documents: the
-q-gram that a window is bucketed by is its least q-gram, so a suffix lands in the bucket with all its equals. Buckets that
-need it are refined by the bucket identifiers of later offsets: the identifier of 16 bytes comes from those of 8 bytes at
-offsets 0 and 8, that of 32 from those of 16, each step reusing what the last has written, and the order of a
-window is that of the pointers at offsets 0 and width - 32. Identifiers are content addresses (64 bits, mixed), so buckets
-of different tasks agree without ranks over the whole corpus.
+Every string of `width` bytes is put into the bucket of its least q-gram, so equal strings meet in one bucket whatever the
+document, and a suffix array of the whole corpus is the buckets' arrays side by side. Whole stretches that equal an earlier
+one are settled by hash first (see `repeats`); what is left, the ends of shared passages, goes to the bucket as bytes, and
+there its suffixes are sorted:
+
+1. Suffixes are put into buckets by their first HEAD bytes; a suffix's pointer is the place where its bucket begins.
+2. Buckets of several suffixes are refined by sorting on the pointers of the suffixes `depth` bytes later. New pointers are
+   written in place, so that the next pass sorts on what this one has refined, and each pass doubles the depth at least.
+   Buckets of one suffix are left alone.
+3. Once the depth reaches `width`, suffixes with equal first `width` bytes stand side by side; neighbours are compared byte
+   by byte, and each group's earliest document keeps its string.
 
 Cases: null and empty texts have no bytes and stay empty; a null id comes before all others; rows that share an id are one
 document (none removes from another); texts shorter than `width` stay whole; repeated rows are treated alike; other columns
-are carried only on request. Memory: a batch of texts, a bucket of anchors; no group is ever in one place as a whole.
+are carried only on request. Memory: a batch of texts, and a bucket's cells, compared a few megabytes at a time.
 """
 
 from __future__ import annotations
@@ -22,10 +27,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .common import buckets, order_key, pack, partitions, text_bytes
-from .repeats import Repeats, Runs, covered
+from .repeats import Repeats, Runs, covered, late_windows, stretches
 from .textkernel import BASES, column_bytes, grams, minimizers, mix, prefix, slices, spans
 
-WIDTH, Q = 50, 24
+WIDTH, Q, HEAD = 50, 24, 8
 
 
 def _runs(width: int, q: int, id_col: str, text_col: str):
@@ -51,34 +56,93 @@ def _runs(width: int, q: int, id_col: str, text_col: str):
     return runs
 
 
-def _pointers(width: int):
-    def keys(buf: np.ndarray, window: np.ndarray, _anchor: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Bucket pointers of `size` bytes at the windows' starts and of the same size at their ends, by doubling."""
-        if not len(window):
-            return np.zeros(0, np.uint64), np.zeros(0, np.uint64)
-        size, steps = 8, []
-        while size * 2 <= width:
-            size *= 2
-            steps.append(size)
-        need = np.unique(np.concatenate([window, window + (width - size)]))
-
-        def pointer(at: np.ndarray, size: int) -> np.ndarray:
-            if size == 8:
-                out = np.zeros(len(at), np.uint64)
-                for k in range(8):
-                    out = (out << np.uint64(8)) | buf[at + k]
-                return out
-            half = size // 2
-            known = np.unique(np.concatenate([at, at + half]))
-            p = pointer(known, half)
-            return mix(p[np.searchsorted(known, at)] * np.uint64(0x9E3779B97F4A7C15) + mix(p[np.searchsorted(known, at + half)] + np.uint64(size)))
-
-        p = pointer(need, size)
-        return p[np.searchsorted(need, window)], p[np.searchsorted(need, window + (width - size))]
+def _content(width: int):
+    def content(buf: np.ndarray, r: Runs, which: np.ndarray) -> tuple[bytes, np.ndarray]:
+        low, high = r.first[which], r.last[which] + width
+        return b"".join([buf[i:j].tobytes() for i, j in zip(low.tolist(), high.tolist(), strict=True)]), high - low
+
+    return content
+
+
+def _hashes(width: int):
+    def keys(buf: np.ndarray, window: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Two hashes of the strings that start at `window`, a stretch of the batch at a time."""
+        out = np.zeros(len(window), np.uint64), np.zeros(len(window), np.uint64)
+        step = 1 << 19
+        for lo in range(0, len(buf), step):
+            own = np.flatnonzero((window >= lo) & (window < lo + step))
+            if len(own):
+                part, w = buf[lo : lo + step + width], window[own] - lo
+                for o, base in zip(out, BASES, strict=True):
+                    o[own] = mix(spans(prefix(part, base), w, w + width, base))
+        return out
 
     return keys
 
 
+def refine(text: np.ndarray, left: np.ndarray, width: int) -> np.ndarray:
+    """Pointers of all suffixes of concatenated strings: suffixes with equal first `width` bytes stand side by side in their order.
+
+    left: bytes from each place to the end of its string; a suffix counts as followed by zeros without end.
+    """
+    n = len(text)
+    place = np.arange(n)
+    key = np.zeros(n, np.uint64)
+    padded = np.append(text, np.zeros(HEAD, np.uint8))
+    for k in range(HEAD):
+        key = (key << np.uint64(8)) | np.where(left > k, padded[k : n + k], 0).astype(np.uint64)
+    order = np.argsort(key, kind="stable")
+    new = np.append([True], key[order][1:] != key[order][:-1])
+    pointer = np.empty(n, np.int64)
+    pointer[order] = np.flatnonzero(new)[np.cumsum(new) - 1]
+    size = np.diff(np.append(np.flatnonzero(new), n))
+    open_ = np.zeros(n, bool)
+    open_[order] = np.repeat(size > 1, size)
+    depth = HEAD
+    while depth < width:
+        own = place[open_]
+        if not len(own):
+            break
+        # a suffix that has ended is all zeros from there on, and comes first
+        later = np.where(left[own] > depth, pointer[np.minimum(own + depth, n - 1)] + 1, 0)
+        order = np.lexsort((later, pointer[own]))
+        own, later = own[order], later[order]
+        old = pointer[own]
+        bucket = np.append([True], old[1:] != old[:-1])
+        new = bucket | np.append([True], later[1:] != later[:-1])
+        head = np.flatnonzero(bucket)[np.cumsum(bucket) - 1]
+        lead = np.flatnonzero(new)[np.cumsum(new) - 1]
+        pointer[own] = old + (lead - head)
+        size = np.diff(np.append(np.flatnonzero(new), len(own)))
+        open_[own] = np.repeat(size > 1, size)
+        depth *= 2
+    return pointer
+
+
+def _decide(width: int):
+    def decide(text: np.ndarray, size: np.ndarray, windows: np.ndarray, at: np.ndarray, doc: np.ndarray, start: np.ndarray):
+        off = np.append(0, np.cumsum(size))
+        left = np.repeat(off[1:], size) - np.arange(len(text))
+        pointer = refine(text, left, width)
+        run = np.repeat(np.arange(len(windows)), windows)
+        step = np.arange(len(run)) - np.repeat(np.cumsum(windows) - windows, windows)
+        place = off[run] + step
+        order = np.argsort(pointer[place], kind="stable")
+        sorted_ = place[order]
+        same = np.zeros(len(order), bool)
+        # neighbours whose first HEAD bytes differ need no comparison; the others are compared byte by byte
+        near = np.flatnonzero((text[sorted_[1:]] == text[sorted_[:-1]]) & (text[sorted_[1:] + HEAD] == text[sorted_[:-1] + HEAD])) + 1 if len(order) else order
+        col = np.arange(width)
+        for i in range(0, len(near), 1 << 15):
+            x = near[i : i + (1 << 15)]
+            same[x] = (text[sorted_[x][:, None] + col] == text[sorted_[x - 1][:, None] + col]).all(axis=1)
+        group = np.empty(len(order), np.int64)
+        group[order] = np.cumsum(~same) - 1
+        return stretches(late_windows(group, doc[run], start[run]), run, step)
+
+    return decide
+
+
 def suffix_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, q: int = Q, carry: tuple[str, ...] = (), as_text: bool = False, batch_bytes: int = 4 << 20) -> DataFrame:
     """One row a document: id, carried columns, n_bytes, kept (the bytes that stay), removed (array of start, end byte spans).
 
@@ -120,4 +184,5 @@ def suffix_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         return pa.table(out)
 
     packed = pack(docs, text_col, batch_bytes)
-    return Repeats(_runs(width, q, id_col, text_col), _pointers(width), n).resolve(packed, use, schema, partitions(spark))
+    work = Repeats(_runs(width, q, id_col, text_col), _content(width), _hashes(width), _decide(width), n, moving=False)
+    return work.resolve(packed, use, schema, partitions(spark))

@@ -312,8 +312,8 @@ def test_large_buckets_are_dealt(spark):
     fps = sorted({centre ^ (1 << int(a)) ^ (1 << int(b)) for a, b in r.integers(0, 63, (150, 2))})
     fps += [int(x) for x in r.integers(0, 1 << 62, 50)]
     df = spark.createDataFrame([(x,) for x in fps], "fp long")
-    find = lambda rows: {r.node: r.root for r in golay_simhash.components(golay_simhash.near_fingerprints(df, bucket_rows=rows)).collect()}
-    assert find(4000) == find(7)
+    find = lambda rows, few: {r.node: r.root for r in golay_simhash.components(golay_simhash.near_fingerprints(df, bucket_rows=rows), few).collect()}
+    assert find(4000, 1 << 20) == find(7, 1 << 20) == find(4000, 0)
 
 
 # --- 7
