@@ -46,11 +46,6 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def release(spark: SparkSession) -> None:
-    """Asks the driver's JVM to notice shuffles of finished jobs, so that their files go before the next job."""
-    spark.sparkContext._jvm.System.gc()
-
-
 def text_bytes(docs: DataFrame, text: str) -> int:
     return int(docs.agg(F.sum(F.octet_length(text).cast("long"))).first()[0] or 0)
 
@@ -84,43 +79,49 @@ def unpack(blob: bytes) -> pa.Table:
     return pa.ipc.open_stream(pa.py_buffer(blob)).read_all().combine_chunks()
 
 
-def pack(docs: DataFrame, text: str, batch_bytes: int, extra: Callable[[pa.Table], pa.Table] | None = None) -> DataFrame:
-    """Packs rows, in the order of the scan, into batches of about batch_bytes of text: batch long, rows long, blob binary.
+def pack(docs: DataFrame, text: str, batch_bytes: int, group: Callable[[pa.RecordBatch], np.ndarray] | None = None) -> DataFrame:
+    """Packs rows, in the order of the scan, into batches of about batch_bytes of text: batch long, part int, blob binary.
 
-    A batch's number is its partition and its place therein: computed anew from the same files it is the same.
+    A batch's number is its partition and its place therein: computed anew from the same files it is the same. Rows of
+    different groups (small numbers from `group`) are packed apart; part is the group.
     """
 
     def packed(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        part, count, have, size = TaskContext.get().partitionId(), 0, [], 0
+        partition, count = TaskContext.get().partitionId(), 0
+        have: dict[int, list[pa.RecordBatch]] = {}
+        size: dict[int, int] = {}
 
-        def out() -> pa.RecordBatch:
-            nonlocal count, have, size
-            table = pa.Table.from_batches(have)
-            table = extra(table) if extra else table
-            row = pa.record_batch({"batch": pa.array([(part << 32) + count], pa.int64()), "rows": pa.array([table.num_rows], pa.int64()), "blob": pa.array([_ipc(table)], pa.binary())})
-            count, have, size = count + 1, [], 0
+        def out(kind: int) -> pa.RecordBatch:
+            nonlocal count
+            table = pa.Table.from_batches(have.pop(kind))
+            size.pop(kind)
+            row = pa.record_batch({"batch": pa.array([(partition << 32) + count], pa.int64()), "part": pa.array([kind], pa.int32()), "blob": pa.array([_ipc(table)], pa.binary())})
+            count += 1
             return row
 
-        for p in parts:
-            at = 0
-            lengths = np.asarray(pa.compute.fill_null(pa.compute.binary_length(p.column(text)), 0)).astype(np.int64)
-            ends = np.cumsum(lengths)
-            while at < p.num_rows:
-                done = int(ends[at - 1]) if at else 0
-                stop = max(at + 1, int(np.searchsorted(ends, done + batch_bytes - size, "right")))
-                have.append(p.slice(at, stop - at))
-                size += int(ends[stop - 1]) - done
-                at = stop
-                if size >= batch_bytes or at < p.num_rows:
-                    yield out()
-        if have:
-            yield out()
+        for whole in parts:
+            kinds = group(whole) if group else np.zeros(whole.num_rows, np.int64)
+            for kind in np.unique(kinds).tolist():
+                p = whole if (kinds == kind).all() else whole.filter(pa.array(kinds == kind))
+                at = 0
+                lengths = np.asarray(pa.compute.fill_null(pa.compute.binary_length(p.column(text)), 0)).astype(np.int64)
+                ends = np.cumsum(lengths)
+                while at < p.num_rows:
+                    done = int(ends[at - 1]) if at else 0
+                    stop = max(at + 1, int(np.searchsorted(ends, done + batch_bytes - size.get(kind, 0), "right")))
+                    have.setdefault(kind, []).append(p.slice(at, stop - at))
+                    size[kind] = size.get(kind, 0) + int(ends[stop - 1]) - done
+                    at = stop
+                    if size[kind] >= batch_bytes or at < p.num_rows:
+                        yield out(kind)
+        for kind in sorted(have):
+            yield out(kind)
 
     import pyarrow.compute  # noqa: F401
 
-    return docs.mapInArrow(packed, "batch long, rows long, blob binary")
+    return docs.mapInArrow(packed, "batch long, part int, blob binary")
 
 
 # --- cells -----------------------------------------------------------------------------------------------------
@@ -192,10 +193,9 @@ def answer(cells: DataFrame, reply: Callable[[list[tuple]], list[tuple]], n: int
 
 def meet(packed: DataFrame, replies: DataFrame, use: Callable[[int, pa.Table, list[tuple]], pa.Table], schema: str) -> DataFrame:
     """use(batch, rows, replies) -> result rows, for every packed batch."""
-    from pyspark.sql.types import _parse_datatype_string
     from pyspark.sql.pandas.types import to_arrow_schema
 
-    empty = to_arrow_schema(_parse_datatype_string(schema) if isinstance(schema, str) else schema)
+    empty = to_arrow_schema(packed.sparkSession.createDataFrame([], schema).schema)
 
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         out = []

@@ -5,13 +5,14 @@ frequency (powers of two, unseen apart). The mixtures are learned by expectation
 documents held out from the estimates (those of one fold); afterwards all training documents give the estimates.
 
 Counts cover the whole corpus. Every batch of documents sends its different words and word pairs once, with its counts; each
-key's bucket adds them up and tells every batch that asked. Expectation-maximisation reads a table of (bucket, pair estimate,
-word estimate) cells in quarter octaves, whose size is bounded whatever the corpus.
+key's bucket adds them up and answers the batches whose own count is not the corpus's. Documents of the held-out fold have
+batches of their own, so that learning reads no others. Expectation-maximisation reads one cell for each (bucket, pair
+estimate, word estimate) in eighths of octaves, with the cell's mean estimates; the number of cells is bounded whatever the corpus.
 
 Cases: null and empty texts are one end token; a null id counts as the empty text for its fold; repeated rows count as
 often as they stand; an empty training set gives l0 = 1; unseen words and contexts have finite scores; other columns are
 not read. The documents must come in an order that reading them again repeats, as a table's files do; a batch that has
-changed between passes raises an error.
+changed between passes raises an error. Words and pairs are told apart by 64-bit hashes.
 """
 
 from __future__ import annotations
@@ -24,13 +25,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Cells, answer, ask, buckets, decode, encode, meet, pack, partitions, release, stored, text_bytes
+from .common import Cells, answer, ask, buckets, decode, encode, meet, pack, partitions, stored, text_bytes
 from .textkernel import LOWER, column_bytes, mix, slices, word_bounds, word_hashes
 
 END, BOS = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
 FOLDS, TEST_FOLD, TUNE_FOLD = 5, 1, 0
-CONTEXTS, STEPS = 40, 4
-ASK, TELL = (8, 4, 4), (5, 5)
+CONTEXTS, STEPS = 40, 8
+#: Bytes sent of: key, training count of the batch.
+ASK = (8, 4)
+#: Step to the place in the cell, training count of the corpus, that without the held-out fold (told to that fold only).
+TELL = (4, 5, 5)
 
 
 def fold(ids: pa.ChunkedArray) -> np.ndarray:
@@ -38,7 +42,7 @@ def fold(ids: pa.ChunkedArray) -> np.ndarray:
 
 
 class Tokens:
-    """Tokens of a batch with their contexts, its different words and pairs, and their counts by role."""
+    """Tokens of a batch with their contexts, its different words and pairs, and their training counts."""
 
     def __init__(self, table: pa.Table, id_col: str, text_col: str):
         buf, off = column_bytes(table.column(text_col))
@@ -62,69 +66,83 @@ class Tokens:
         context[1:] = token[:-1]
         context[stop - self.count] = BOS
         train = self.fold != TEST_FOLD
-        tune = self.fold == TUNE_FOLD
-        self.tune = tune[self.row]
         self.word, at = np.unique(np.concatenate([token, np.full(n, BOS)]), return_inverse=True)
         self.token, bos = at[: len(token)], at[len(token) :]
         self.context = np.empty(len(token), np.int64)
         self.context[1:] = self.token[:-1]
         if n:
             self.context[stop - self.count] = bos[0]
-        role = np.where(tune, 1, np.where(train, 0, 2))
-        roles = np.concatenate([role[self.row], role])
-        self.word_counts = [np.bincount(at[roles == r], minlength=len(self.word)).astype(np.uint64) for r in (0, 1)]
+        self.word_count = np.bincount(at[np.concatenate([train[self.row], train])], minlength=len(self.word))
         self.pair, self.at_pair = np.unique(mix(context * np.uint64(0x9E3779B97F4A7C15) + mix(token)), return_inverse=True)
-        self.pair_counts = [np.bincount(self.at_pair[role[self.row] == r], minlength=len(self.pair)).astype(np.uint64) for r in (0, 1)]
+        self.pair_count = np.bincount(self.at_pair[train[self.row]], minlength=len(self.pair))
 
     def cells(self, n: int) -> list[Cells]:
         return [Cells(k >> np.uint64(20), n) for k in (self.word, self.pair)]
 
 
+def held_out_fold(id_col: str):
+    return lambda batch: (fold(batch.column(id_col)) == TUNE_FOLD).astype(np.int64)
+
+
 def _requests(n: int, id_col: str, text_col: str):
     def request(batch: int, table: pa.Table) -> list[tuple]:
         t = Tokens(table, id_col, text_col)
         words, pairs = t.cells(n)
-        return words.rows(0, batch, [t.word, *t.word_counts], ASK) + pairs.rows(1, batch, [t.pair, *t.pair_counts], ASK)
+        tune = 2 * int(len(t.fold) > 0 and t.fold[0] == TUNE_FOLD)
+        return words.rows(tune, batch, [t.word, t.word_count.astype(np.uint64)], ASK) + pairs.rows(tune + 1, batch, [t.pair, t.pair_count.astype(np.uint64)], ASK)
 
     return request
 
 
 def _reply(rows: list[tuple]) -> list[tuple]:
+    """Kinds: 0 words, 1 pairs; 2 and 3 the same of the held-out fold; 4: sums of a bucket's words."""
     out = []
-    for kind in (0, 1):
-        own = [r for r in rows if r[0] == kind]
+    for pairs in (0, 1):
+        own = [r for r in rows if r[0] % 2 == pairs]
         if not own:
             continue
         parts = [decode(r[3], ASK) for r in own]
-        key, core, tune = (np.concatenate([p[i] for p in parts]) for i in range(3))
+        tune = np.repeat([r[0] >= 2 for r in own], [len(p[0]) for p in parts])
+        key, count = (np.concatenate([p[i] for p in parts]) for i in range(2))
         names, at = np.unique(key, return_inverse=True)
-        core, train = np.bincount(at, core).astype(np.uint64), np.bincount(at, core + tune).astype(np.uint64)
+        del key
+        train = np.bincount(at, count).astype(np.uint64)
+        core = np.bincount(at, np.where(tune, 0, count)).astype(np.uint64)
         stop = np.cumsum([len(p[0]) for p in parts])
         for r, i, j in zip(own, [0, *stop[:-1]], stop, strict=True):
-            out.append((kind, r[1], r[2], encode([core[at[i:j]], train[at[i:j]]], TELL)))
-        if kind == 0:
+            a = at[i:j]
+            news = train[a] != count[i:j]
+            if r[0] >= 2:
+                news |= core[a] > 0
+            place = np.flatnonzero(news)
+            fields = [np.diff(place, prepend=0).astype(np.uint64), train[a[place]], core[a[place]] if r[0] >= 2 else np.zeros(len(place), np.uint64)]
+            out.append((r[0], r[1], r[2], np.array([j - i], "<i8").tobytes() + encode(fields, TELL)))
+        if not pairs:
             real = names != BOS
             sums = [int(x) for x in (core[real].sum(), train[real].sum(), (core[real] > 0).sum(), (train[real] > 0).sum())]
-            out.append((2, own[0][1], -1, np.array(sums, "<i8").tobytes()))
+            out.append((4, own[0][1], -1, np.array(sums, "<i8").tobytes()))
     return out
 
 
-def _told(t: Tokens, answers: list[tuple], n: int) -> list[list[np.ndarray]]:
-    """Core and training counts of the batch's words and pairs."""
+def _told(t: Tokens, answers: list[tuple], n: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """Training counts of the batch's words and pairs, and those without the held-out fold (of that fold's batches)."""
     cells = t.cells(n)
-    out = [[np.zeros(len(k), np.int64) for _ in range(2)] for k in (t.word, t.pair)]
+    train = [t.word_count.copy(), t.pair_count.copy()]
+    core = [np.zeros(len(k), np.int64) for k in (t.word, t.pair)]
     have = [0, 0]
     for kind, bucket, _, cell in answers:
-        got = decode(cell, TELL)
-        if bucket not in cells[kind].names:
+        own = cells[kind % 2]
+        at = int(np.searchsorted(own.names, bucket))
+        many = int(np.frombuffer(cell, "<i8", 1)[0])
+        if at == len(own.names) or own.names[at] != bucket or own.end[at] - own.start[at] != many:
             raise RuntimeError("a batch has changed between passes: its documents must come in a repeatable order")
-        at = cells[kind].places(bucket, np.arange(len(got[0])))
-        have[kind] += len(at)
-        for x, g in zip(out[kind], got, strict=True):
-            x[at] = g
+        step, a, b = decode(cell[8:], TELL)
+        place = own.places(bucket, np.cumsum(step).astype(np.int64))
+        have[kind % 2] += many
+        train[kind % 2][place], core[kind % 2][place] = a, b
     if have != [len(t.word), len(t.pair)]:
         raise RuntimeError("a batch has changed between passes: its documents must come in a repeatable order")
-    return out
+    return train, core
 
 
 def context_bucket(count: np.ndarray) -> np.ndarray:
@@ -157,36 +175,37 @@ def interpolated_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     spark = docs.sparkSession
     docs = docs.select(id_col, text_col)
     total = text_bytes(docs, text_col)
-    n, parts = buckets(spark, total, 8 << 20), partitions(spark)
-    packed = pack(docs, text_col, batch_bytes)
+    n, parts = buckets(spark, total, 8 << 20), max(partitions(spark), -(-total // (32 << 20)))
+    packed = pack(docs, text_col, batch_bytes, held_out_fold(id_col))
     replies = stored(answer(ask(packed, _requests(n, id_col, text_col)), _reply, n), "counts")
-    release(spark)
     # one row a bucket: sums of tokens and types
-    sums = np.sum([np.frombuffer(r.cell, "<i8") for r in replies.where("kind = 2").select("cell").collect()] or [np.zeros(4, np.int64)], axis=0)
+    sums = np.sum([np.frombuffer(r.cell, "<i8") for r in replies.where("kind = 4").select("cell").collect()] or [np.zeros(4, np.int64)], axis=0)
     n_core, n_train, v_core, v_train = (int(x) for x in sums)
-    told, batches = replies.where("kind < 2"), packed.repartition(parts, "batch")
 
     def tuned(_batch: int, table: pa.Table, answers: list[tuple]) -> pa.Table:
         t = Tokens(table, id_col, text_col)
-        (word, _), (pair, _) = _told(t, answers, n)
-        own = np.flatnonzero(t.tune)
-        c = word[t.context[own]]
+        _, (word, pair) = _told(t, answers, n)
+        c = word[t.context]
+        two, one = pair[t.at_pair] / np.maximum(c, 1), word[t.token] / max(n_core, 1)
         quant = lambda x: np.where(x > 0, np.round(np.log2(np.maximum(x, 1e-300)) * STEPS), 1).astype(np.int64)
-        cells = np.stack([context_bucket(c), quant(pair[t.at_pair[own]] / np.maximum(c, 1)), quant(word[t.token[own]] / max(n_core, 1))], axis=1)
-        names, many = np.unique(cells, axis=0, return_counts=True) if len(own) else (np.zeros((0, 3), np.int64), np.zeros(0, np.int64))
-        return pa.table({"context": names[:, 0].astype(np.int32), "x": names[:, 1].astype(np.int32), "y": names[:, 2].astype(np.int32), "n": many.astype(np.int64)})
-
-    cells = meet(batches, told, tuned, "context int, x int, y int, n long").groupBy("context", "x", "y").agg(F.sum("n").alias("n")).collect()
-    release(spark)
-    estimate = lambda k: 0.0 if k > 0 else 2.0 ** (k / STEPS)
-    mixtures = learn_mixtures([(r.context, estimate(r.x), estimate(r.y), r.n) for r in cells], 1 / (v_core + 1))
+        cells = np.stack([context_bucket(c), quant(two), quant(one)], axis=1)
+        names, at, many = np.unique(cells, axis=0, return_inverse=True, return_counts=True)
+        at = at.reshape(-1)
+        return pa.table({"context": names[:, 0].astype(np.int32), "x": names[:, 1].astype(np.int32), "y": names[:, 2].astype(np.int32), "n": many.astype(np.int64),
+            "two": np.bincount(at, two, len(names)), "one": np.bincount(at, one, len(names))})
+
+    learn = packed.where("part = 1").repartition(parts, "batch")
+    cells = meet(learn, replies.where("kind in (2, 3)"), tuned, "context int, x int, y int, n long, two double, one double")
+    cells = cells.groupBy("context", "x", "y").agg(F.sum("n").alias("n"), F.sum("two").alias("two"), F.sum("one").alias("one")).orderBy("context", "x", "y").collect()
+    brief = lambda x: float(f"{x:.11e}")  # noqa: E731  the order of a sum shows in no digit kept
+    mixtures = learn_mixtures([(r.context, brief(r.two / r.n), brief(r.one / r.n), r.n) for r in cells], 1 / (v_core + 1))
     if not n_train:
         mixtures = np.tile([0.0, 0.0, 1.0], (CONTEXTS, 1))
     uniform = 1 / (v_train + 1)
 
     def scored(_batch: int, table: pa.Table, answers: list[tuple]) -> pa.Table:
         t = Tokens(table, id_col, text_col)
-        (_, word), (_, pair) = _told(t, answers, n)
+        (word, pair), _ = _told(t, answers, n)
         rows = table.num_rows
         c, ctx = word[t.token], word[t.context]
         lam = mixtures[context_bucket(ctx)]
@@ -198,4 +217,4 @@ def interpolated_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str =
             "train_tokens": np.full(rows, n_train, np.int64), "base_score": total_(base), "score": total_(np.log10(p))})
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return meet(batches, told, scored, f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    return meet(packed.repartition(parts, "batch"), replies.where("kind < 4"), scored, f"`{id_col}` {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
