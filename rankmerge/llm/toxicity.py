@@ -7,10 +7,16 @@ letters standing alone joined) is compared with every landmark, relative to the
 features are its best comparisons, whitened by the landmarks' own kernel matrix (Nyström). A linear support vector machine on
 them is the kernel machine; its margin is turned into a probability by a sigmoid fitted on the training rows.
 
-Only words that share half of a landmark's neighbouring character pairs (with up to one character between them) are put through
-the kernel; others count 0.
+A comparison below LEAST counts as 0. Which these are is known for most words without the kernel, from a sound bound: with
+A_b and C_b the gap-weighted pairs (a, b) and (b, c) that a word shares with a landmark, summed over a and over c, the kernel of
+order 3 is at most decay**2 times the sum of A_b * C_b over b. (Each common subsequence a, b, c counts there with its own
+weight; products of pairs whose middle letters differ only add.) So no value of LEAST or more is missed, whatever the gaps: a word
+with two characters inserted between all of its letters is still above. Other orders put every word through the kernel.
 
-The machine is fitted on a sample of labelled rows, at most about max_rows of them; scoring covers every row and whole texts.
+A text's features are best comparisons, at most 1 each, not the kernel of whole texts: the machine is linear in them.
+
+The machine is fitted on a sample of labelled rows, at most about max_rows of them, with landmarks among the 5 * pool strings
+that most toxic texts hold; scoring covers every row and whole texts.
 
 Cases: null and empty texts score as texts without a match; labels that are null or lack a document are not used, a doubly
 labelled document counts as toxic if any label says so; with no labelled rows of both classes every score is the share of
@@ -35,6 +41,7 @@ from .textkernel import BASES, mix, prefix, spans
 
 ORDER, DECAY, LANDMARKS, MAX_ROWS = 3, 0.6, 64, 20_000
 LONG, STEP, SLICE_CHARS = 24, 12, 1 << 18
+LEAST, BOUNDED = 0.08, 2048
 PAIRS, KNOWN_WORDS, KNOWN_PAIRS = 2048, 200_000, 1_500_000
 
 
@@ -67,12 +74,6 @@ def as_codes(words: list[str], width: int) -> np.ndarray:
     return out
 
 
-def _pair_bits(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    h = mix(a.astype(np.uint64) * np.uint64(1_114_113) + b.astype(np.uint64))
-    one = np.uint64(1)
-    return one << (h & np.uint64(63)), one << ((h >> np.uint64(8)) & np.uint64(63))
-
-
 @dataclass
 class Words:
     """The different words of some texts, and which text each place of a word is in."""
@@ -159,11 +160,34 @@ class Landmarks:
         value, vector = np.linalg.eigh(scaled / max(scaled.max(initial=0), 1e-12)) if m else (np.zeros(0), np.zeros((0, 0)))
         self.whiten = vector / np.sqrt(np.maximum(value, 1e-3)) @ vector.T if m else np.zeros((0, 0))
         self.known = Known.none()
-        self.bits = []
-        for s in strings:
-            c = np.array([ord(x) for x in s], np.uint32)
-            x, y = _pair_bits(c[:-1], c[1:])
-            self.bits.append((np.bitwise_or.reduce(x), np.bitwise_or.reduce(y)))
+        self.least = LEAST
+        self.letters = np.unique(self.codes[self.codes > 0]) if m else np.zeros(0, np.uint32)
+        shared = self._shared(self.codes, np.array([len(x) for x in strings], np.int64)) if m else np.zeros((0, 0, 0), np.float32)
+        self.before, self.after = (np.ascontiguousarray(shared.transpose(x)) for x in ((2, 1, 0), (1, 2, 0)))
+
+    def _shared(self, code: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """Gap-weighted counts of the ordered pairs of landmarks' letters: words x letters x letters."""
+        n, width = len(code), int(size.max(initial=0))
+        of = np.minimum(np.searchsorted(self.letters, code[:, :width]), len(self.letters) - 1)
+        good = (self.letters[of] == code[:, :width]) & (code[:, :width] > 0)
+        many = len(self.letters)
+        flat = np.arange(n)[:, None] * (many * many) + of * many
+        place, weight = [np.zeros(0, np.int64)], [np.zeros(0)]
+        for gap in range(1, width):
+            x = (flat[:, : width - gap] + of[:, gap:])[good[:, : width - gap] & good[:, gap:]]
+            place.append(x)
+            weight.append(np.full(len(x), self.decay**gap))
+        return np.bincount(np.concatenate(place), np.concatenate(weight), n * many * many).astype(np.float32).reshape(n, many, many)
+
+    def bound(self, w: Words, of: np.ndarray) -> np.ndarray:
+        """Words x landmarks: at least the comparison by the kernel of order 3."""
+        shared = self._shared(w.spell(of), w.size[of])
+        out = np.zeros((len(of), len(self.strings)), np.float32)
+        for b in range(len(self.letters)):
+            rows = np.flatnonzero(shared[:, b, :].any(axis=1) & shared[:, :, b].any(axis=1))
+            if len(rows):
+                out[rows] += (shared[rows, :, b] @ self.before[b]) * (shared[rows, b, :] @ self.after[b])
+        return out * (self.decay**2 * (1 + 1e-5)) / self.own  # rounding never makes it too small
 
     def __getstate__(self) -> dict:
         return self.__dict__ | {"known": Known.none()}
@@ -202,27 +226,16 @@ class Landmarks:
 
     def _pairs(self, w: Words, of: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Landmarks and comparisons of some words, word by word, and how many each word has."""
-        start, size = w.start[of], w.size[of]
+        size = w.size[of]
         if not len(of):
             return np.zeros(0, np.int64), np.zeros(0, np.float32), np.zeros(0, np.int64)
-        # bits of neighbouring pairs and of pairs with one character between, or-ed by word
-        n = int(size.sum())
-        head = np.cumsum(size) - size
-        base = np.repeat(start - head, size) + np.arange(n)
-        left = np.repeat(start + size, size) - base
-        c = w.code[base]
-        bits = [np.zeros(n, np.uint64) for _ in range(2)]
-        for step in (1, 2):
-            ok = left > step
-            for b, x in zip(bits, _pair_bits(c[ok], w.code[base[ok] + step]), strict=True):
-                b[ok] |= x
-        one, two = (np.bitwise_or.reduceat(b, head) for b in bits)
         found_w, found_l = [], []
-        for k, (x, y) in enumerate(self.bits):
-            a, b = np.bitwise_count(one & x), np.bitwise_count(two & y)
-            hit = np.flatnonzero((a * 2 >= int(x).bit_count()) & (b * 2 >= int(y).bit_count()))
-            found_w.append(hit)
-            found_l.append(np.full(len(hit), k))
+        near = np.argsort(size, kind="stable")
+        for i in range(0, len(near), BOUNDED):
+            own = near[i : i + BOUNDED]
+            hit, mark = np.nonzero(self.bound(w, of[own]) >= self.least) if self.order == 3 else np.indices((len(own), len(self.strings))).reshape(2, -1)
+            found_w.append(own[hit])
+            found_l.append(mark)
         word, mark = np.concatenate(found_w), np.concatenate(found_l)
         by = np.argsort(size[word], kind="stable")  # pairs of like length together, so that little is padding
         word, mark = word[by], mark[by]
@@ -230,6 +243,8 @@ class Landmarks:
         for i in range(0, len(word), PAIRS):
             a, b = word[i : i + PAIRS], mark[i : i + PAIRS]
             value[i : i + PAIRS] = np.minimum(1.0, string_kernel(w.spell(of[a])[:, : int(size[a[-1]])], self.codes[b], self.order, self.decay) / self.own[b])
+        keep = value >= self.least
+        word, mark, value = word[keep], mark[keep], value[keep]
         by = np.argsort(word, kind="stable")
         return mark[by], value[by], np.bincount(word, minlength=len(of))
 
