@@ -21,7 +21,7 @@ def decide(corr: DataFrame, bits: DataFrame, lam: DataFrame, rules: str = "merge
 
     Actions: merge, left_has_right, right_has_left, none. rules: merge_has, merge_only, has_only, union.
     """
-    used = bits.where("used").join(corr, ["scenario_id", "bit"]).join(F.broadcast(lam), "scenario_id", "left")
+    used = bits.where("used").join(corr, ["scenario_id", "bit"]).join(lam, "scenario_id", "left")
     lr, rl = F.col("s_lr") >= F.col("lambda_units"), F.col("s_rl") >= F.col("lambda_units")
     action = {
         "merge_has": F.when(lr & rl, "merge").when(lr, "right_has_left").when(rl, "left_has_right").otherwise("none"),
@@ -49,6 +49,12 @@ def components(concepts: DataFrame, decisions: DataFrame) -> DataFrame:
     ranks = d.select("scenario_id", "rank").distinct()
     every = concepts.select("scenario_id", "schema_id", "concept_id", F.concat_ws(".", "schema_id", "concept_id").alias("node")).join(ranks, "scenario_id")
     links = d.where("action = 'merge'").select("scenario_id", "rank", F.concat_ws(".", "left_schema", "left_id").alias("a"), F.concat_ws(".", "right_schema", "right_id").alias("b"))
+    found = closure(links)
+    return every.join(found, ["scenario_id", "rank", "node"], "left").select("scenario_id", "rank", "schema_id", "concept_id", F.coalesce("class_id", "node").alias("class_id"))
+
+
+def closure(links: DataFrame) -> DataFrame:
+    """scenario_id, rank, node, class_id (the least node that links a, b reach, however many steps away) of every linked node."""
 
     def solve(pdf: pd.DataFrame) -> pd.DataFrame:
         up: dict[str, str] = {}
@@ -65,8 +71,7 @@ def components(concepts: DataFrame, decisions: DataFrame) -> DataFrame:
         nodes = list(up)
         return pd.DataFrame({"scenario_id": pdf["scenario_id"].iloc[0], "rank": pdf["rank"].iloc[0], "node": nodes, "class_id": [find(x) for x in nodes]})
 
-    found = links.groupBy("scenario_id", "rank").applyInPandas(solve, "scenario_id string, rank int, node string, class_id string")
-    return every.join(found, ["scenario_id", "rank", "node"], "left").select("scenario_id", "rank", "schema_id", "concept_id", F.coalesce("class_id", "node").alias("class_id"))
+    return links.groupBy("scenario_id", "rank").applyInPandas(solve, "scenario_id string, rank int, node string, class_id string")
 
 
 def _references(decisions: DataFrame, classes: DataFrame) -> DataFrame:
@@ -104,11 +109,8 @@ def integrated_attributes(scn: Scenario, decisions: DataFrame, classes: DataFram
     lowest = Window.partitionBy("scenario_id", "rank", F.least("src", "dst"), F.greatest("src", "dst")).orderBy("bit")
     first = refs.withColumn("n", F.min(F.struct("bit", "src")).over(lowest)["src"]).where("src = n").select("scenario_id", "rank", F.col("src").alias("ka"), F.col("dst").alias("kb")).distinct()
     dropped = both.join(first, ["scenario_id", "rank", "ka", "kb"], "left_semi").select("scenario_id", "rank", F.col("a").alias("attr")).distinct()
-    one = inside.unionByName(inside.select("scenario_id", "rank", F.col("b").alias("a"), F.col("a").alias("b")))
-    label = own.select("scenario_id", "rank", "class_id", "attr", "name", F.col("attr").alias("group"))
-    for _ in range(2):  # matches are bipartite between two schemas; two hops reach a whole group of shared partners
-        nearest = one.join(label.select("scenario_id", "rank", F.col("attr").alias("b"), F.col("group").alias("g")), ["scenario_id", "rank", "b"]).groupBy("scenario_id", "rank", F.col("a").alias("attr")).agg(F.min("g").alias("g"))
-        label = label.join(nearest, ["scenario_id", "rank", "attr"], "left").withColumn("group", F.least("group", F.coalesce("g", "group"))).drop("g")
+    group = closure(inside).select("scenario_id", "rank", F.col("node").alias("attr"), F.col("class_id").alias("g"))
+    label = own.join(group, ["scenario_id", "rank", "attr"], "left").select("scenario_id", "rank", "class_id", "attr", "name", F.coalesce("g", "attr").alias("group"))
     left = label.join(dropped, ["scenario_id", "rank", "attr"], "left_anti")
     return left.groupBy("scenario_id", "rank", "class_id", "group").agg(F.min("name").alias("name"), F.array_sort(F.collect_set("attr")).alias("provenance")).drop("group")
 
@@ -123,6 +125,26 @@ def check_integration(scn: Scenario, decisions: DataFrame, classes: DataFrame, a
     return every.join(have.unionByName(by_twin), ["scenario_id", "rank", "attr"], "left_anti")
 
 
+def coverage(scn: Scenario, decisions: DataFrame, attributes: DataFrame) -> DataFrame:
+    """scenario_id, rank, source_attributes, kept (in some provenance), by_match (dropped, a matched one is kept), missing."""
+    key = ["scenario_id", "rank"]
+    every = scn.attributes.select("scenario_id", F.concat_ws(".", "schema_id", "attr_id").alias("attr")).join(decisions.select(*key).distinct(), "scenario_id")
+    have = attributes.select(*key, F.explode("provenance").alias("attr")).distinct().withColumn("kept", F.lit(True))
+    gone = check_integration(scn, decisions, None, attributes).withColumn("missing", F.lit(True))
+    told = every.join(have, [*key, "attr"], "left").join(gone, [*key, "attr"], "left")
+    kept, missing = F.count_if(F.coalesce("kept", F.lit(False))), F.count_if(F.coalesce("missing", F.lit(False)))
+    return told.groupBy(*key).agg(F.count("*").alias("source_attributes"), kept.alias("kept"), (F.count("*") - kept - missing).alias("by_match"), missing.alias("missing"))
+
+
+def schema_tables(classes: DataFrame, attributes: DataFrame, edges: DataFrame) -> DataFrame:
+    """scenario_id, rank, class_id, columns, references: the integrated schema itself, a row a table. Equal names stay apart by provenance."""
+    key = ["scenario_id", "rank", "class_id"]
+    cols = attributes.groupBy(*key).agg(F.array_sort(F.collect_list("name")).alias("columns"))
+    refs = edges.groupBy("scenario_id", "rank", F.col("src").alias("class_id")).agg(F.array_sort(F.collect_list(F.concat_ws(":", "dst", "label"))).alias("references"))
+    none = F.array().cast("array<string>")
+    return classes.select(*key).distinct().join(cols, key, "left").join(refs, key, "left").select(*key, F.coalesce("columns", none).alias("columns"), F.coalesce("references", none).alias("references"))
+
+
 def signatures(classes: DataFrame, edges: DataFrame | None = None) -> DataFrame:
     """scenario_id, rank, signature: equal for vectors with equal partitions (and, if given, equal edges)."""
     parts = classes.groupBy("scenario_id", "rank", "class_id").agg(F.array_join(F.array_sort(F.collect_list(F.concat_ws(".", "schema_id", "concept_id"))), ",").alias("p"))

@@ -16,6 +16,7 @@ def bit_costs(corr: DataFrame, theta0: Column | float = 1.0, theta1: Column | fl
         if not isinstance(t, Column) and not 0 <= t <= 1:
             raise ValueError("costs stay within 0 and 1 only for weights within 0 and 1")
     if cost is None:
+        theta0, theta1 = (t if not isinstance(t, Column) else F.when((t >= 0) & (t <= 1), t).otherwise(F.raise_error(F.lit("costs stay within 0 and 1 only for weights within 0 and 1")).cast("double")) for t in (theta0, theta1))
         times = lambda t, x: x if not isinstance(t, Column) and t == 1 else F.floor(x * t).cast("long")
         c0, c1 = times(theta0, F.col("s_und")), times(theta1, F.lit(UNIT) - F.col("s_und"))
     else:
@@ -23,6 +24,19 @@ def bit_costs(corr: DataFrame, theta0: Column | float = 1.0, theta1: Column | fl
     return corr.withColumn("c0", c0.cast("long")).withColumn("c1", c1.cast("long"))
 
 
+def merge_or_reference(lambda_units: int, edge_units: int = 0) -> Callable[[DataFrame], tuple[Column, Column]]:
+    """A refined cost: a pair that the threshold would merge pays by its weaker direction, one that it would link by a reference
+    pays by its stronger direction and for the new reference. Left out, each pays what it would have kept."""
+
+    def cost(corr: DataFrame) -> tuple[Column, Column]:
+        weak, strong = F.least("s_lr", "s_rl"), F.greatest("s_lr", "s_rl")
+        merge = weak >= F.lit(lambda_units)
+        kept = F.when(merge, weak).otherwise(strong)
+        return kept, F.least(F.lit(UNIT), F.lit(UNIT) - kept + F.when(merge, F.lit(0)).otherwise(F.lit(edge_units)))
+
+    return cost
+
+
 def flip_costs(costs: DataFrame) -> DataFrame:
     """Adds best (the bit of the cheapest vector; ties use the pair), delta (cost of flipping it) and pos (place by delta)."""
     order = Window.partitionBy("scenario_id").orderBy("delta", "bit")
@@ -43,5 +57,5 @@ def constrain(costs: DataFrame, constraints: DataFrame) -> DataFrame:
     """
     c = constraints.groupBy("scenario_id", "bit").agg(F.min("verdict").alias("verdict"), (F.count_distinct("verdict") > 1).alias("clash"))
     c = c.withColumn("verdict", F.when(F.col("clash"), F.raise_error(F.lit("a bit is both required and forbidden")).cast("boolean")).otherwise(F.col("verdict"))).drop("clash")
-    joined = costs.join(F.broadcast(c), ["scenario_id", "bit"], "left")
+    joined = costs.join(c, ["scenario_id", "bit"], "left")
     return joined.withColumn("fixed", F.col("verdict").isNotNull())

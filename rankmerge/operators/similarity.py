@@ -209,6 +209,70 @@ def _nearest(common: int):
     return run
 
 
+def _nearest_vectors(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by (slice, side): the slice's own vectors, then every vector there is, with the sets' names in order."""
+    own: list[pa.RecordBatch] = []
+    state: tuple | None = None
+    at = None
+
+    def unit(p: pa.RecordBatch) -> np.ndarray:
+        v = p.column("v")
+        off = np.asarray(v.offsets).astype(np.int64)
+        m = np.asarray(v.values)[off[0] : off[-1]].astype(np.float64).reshape(p.num_rows, -1)
+        norm = np.sqrt((m * m).sum(axis=1))
+        return m / np.where(norm > 0, norm, 1)[:, None]
+
+    def result() -> Iterator[pa.RecordBatch]:
+        batches, _, best = state
+        for name, least in best.items():
+            low = 0
+            for p in batches:
+                out = pa.record_batch({"left_set": p.column("left_set"), "obj": p.column("obj"), "right_set": pa.array([name] * p.num_rows, p.column("left_set").type), "d": pa.array(least[low : low + p.num_rows])})
+                yield out.filter(pa.compute.not_equal(out.column("left_set"), out.column("right_set")))
+                low += p.num_rows
+
+    import pyarrow.compute  # noqa: F401
+
+    for p in parts:
+        for k in np.unique(np.asarray(p.column("slice"))):
+            q = p.filter(pa.compute.equal(p.column("slice"), pa.scalar(k, p.column("slice").type)))
+            if k != at:
+                if state is not None:
+                    yield from result()
+                own, state, at = [], None, k
+            cut = int(np.searchsorted(np.asarray(q.column("side")), 1))
+            if cut:
+                own.append(q.slice(0, cut))
+            if cut < q.num_rows and own:
+                if state is None:
+                    state = own, np.concatenate([unit(x) for x in own]), {}
+                _, mine, best = state
+                q = q.slice(cut)
+                names, other = q.column("left_set").to_pylist(), unit(q)
+                edge = [0, *(i for i in range(1, len(names)) if names[i] != names[i - 1]), len(names)]
+                for i, j in zip(edge, edge[1:], strict=False):
+                    least = best.setdefault(names[i], np.full(len(mine), np.inf))
+                    for lo in range(i, j, 1024):
+                        np.minimum(least, np.clip(1 - mine @ other[lo : min(lo + 1024, j)].T, 0, 1).min(axis=1), out=least)
+    if state is not None:
+        yield from result()
+
+
+def nearest_vectors(sets: DataFrame, slice_rows: int = 32_768, least_slices: int = 8) -> DataFrame:
+    """left_set, obj, right_set, d: cosine distance of each object's vector to the nearest of each other set's.
+
+    sets: left_set, obj, v (numbers, of one length). Slices of objects hold a matrix; every vector streams past each slice, and a
+    task keeps the least distance by object and set, so that pairs are never rows. Work grows with the square of the objects.
+    """
+    kind, name = (sets.schema[c].dataType.simpleString() for c in ("obj", "left_set"))
+    rows = sets.where("left_set is not null and v is not null").select("left_set", "obj", F.transform("v", lambda x: x.cast("double")).alias("v"))
+    n = max(least_slices, -(-rows.count() // slice_rows))
+    own = rows.withColumn("slice", F.pmod(F.xxhash64("left_set", "obj"), F.lit(n)).cast("int")).withColumn("side", F.lit(0))
+    every = rows.withColumn("slice", F.explode(F.sequence(F.lit(0), F.lit(n - 1)))).withColumn("side", F.lit(1))
+    dealt = own.unionByName(every).repartition(n, "slice").sortWithinPartitions("slice", "side", "left_set")
+    return dealt.select("slice", "side", "left_set", "obj", "v").mapInArrow(_nearest_vectors, f"left_set {name}, obj {kind}, right_set {name}, d double")
+
+
 def nearest_sets(sets: DataFrame, slice_words: int = 4_000_000, least_slices: int = 8, common: int = 512) -> DataFrame:
     """left_set, obj, right_set, d: Jaccard distance of each object's word set to the nearest of each other set's objects.
 

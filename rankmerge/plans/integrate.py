@@ -8,10 +8,11 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..model import Scenario, settled
+from ..model import Scenario, local_frame, settled
 from ..operators import combine, cost, lam as lam_, topk as topk_
 from ..operators.similarity import correspondences, similarity_table
 from ..operators.topk import iter_flips
+from ..sources import ingest
 
 
 @dataclass
@@ -47,12 +48,27 @@ def integrate(scn: Scenario, k: int = 10, alpha: float | None = 1.0, how: str =
     return Result(corr, costs, topk_.with_costs(rows, costs), bits, chosen, decisions, classes, combine.integrated_attributes(scn, decisions, classes), combine.integrated_edges(scn, decisions, classes))
 
 
+def rendered(r: Result, scenario: str, rank: int) -> tuple[str, str]:
+    """DDL and nested types of one integrated schema. Equal names of a class get their source's name in front."""
+    here = (F.col("scenario_id") == scenario) & (F.col("rank") == rank)
+    plain = lambda x: x.replace(".", "_")
+    concepts = sorted(plain(x.class_id) for x in r.classes.where(here).select("class_id").distinct().collect())
+    rows = sorted((plain(x.class_id), x.name, x.provenance) for x in r.attributes.where(here).collect())
+    twice = {k for k in [(c, n) for c, n, _ in rows] if [(c, n) for c, n, _ in rows].count(k) > 1}
+    attributes = [(c, plain(p[0]) if (c, n) in twice else n, "string") for c, n, p in rows]
+    edges = sorted((plain(x.src), plain(x.dst), x.label) for x in r.edges.where(here).collect())
+    nested = ingest.to_nested(concepts, attributes, edges)
+    return ingest.to_relational(concepts, attributes, edges), "\n".join(f"{c}: {t.simpleString()}" for c, t in nested.items())
+
+
 @dataclass
 class Session:
     """One scenario, one ranked vector at a time, with constraints. The bits (metadata) come to the driver once."""
 
     costs: DataFrame
     most: int = 1_000_000
+    scn: Scenario | None = None
+    corr: DataFrame | None = None
     fixed: dict[int, bool] = field(default_factory=dict)
     explored: int = 0
 
@@ -62,6 +78,24 @@ class Session:
             raise ValueError(f"more than {self.most} bits for one session")
         self._restart()
 
+    @classmethod
+    def over(cls, scn: Scenario, alpha: float | None = 1.0, how: str = "min", levels: int | None = None) -> Session:
+        """A session that can give whole schemas (next_schema)."""
+        corr = settled(correspondences(similarity_table(scn, alpha, levels), 0.0, how))
+        return cls(cost.bit_costs(corr), scn=scn, corr=corr)
+
+    def next_schema(self) -> tuple[int, str]:
+        """Cost and the tables of the next integrated schema, a line each: name(columns) -> references."""
+        if self.scn is None or self.corr is None:
+            raise ValueError("schemas need a session over a scenario")
+        total, vector = self.next()
+        spark, (name,) = self.scn.spark, {r[0] for r in self.corr.select("scenario_id").distinct().collect()}
+        bits = local_frame(spark, [(name, 1, b, on) for b, on in sorted(vector.items())], "scenario_id string, rank int, bit int, used boolean")
+        decisions = settled(combine.decide(self.corr, bits, lam_.tune_lambda(self.corr, bits)))
+        classes = settled(combine.components(self.scn.concepts, decisions))
+        tables = combine.schema_tables(classes, combine.integrated_attributes(self.scn, decisions, classes), combine.integrated_edges(self.scn, decisions, classes))
+        return total, "\n".join(f"{r.class_id}({', '.join(r.columns)}) -> {', '.join(r.references)}" for r in tables.orderBy("class_id").collect())
+
     def _restart(self) -> None:
         self._stream: Iterator = self._vectors()
 

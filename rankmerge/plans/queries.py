@@ -14,7 +14,7 @@ from ..operators import baselines, combine, cost, lam, measures, similarity, top
 from ..shipping import ship
 from ..sources import ingest, match
 from ..streaming import drift
-from . import materialize, oracles as o
+from . import integrate, materialize, oracles as o
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -122,22 +122,32 @@ def _(spark, d):
     return match.infer_fks(key_tables(spark, d), UNIQUE)
 
 
-PROFILED = {"region": ["r_name"], "nation": ["n_name"], "customer": ["c_custkey", "c_name", "c_mktsegment"], "supplier": ["s_name"], "part": ["p_brand", "p_type", "p_size"], "orders": ["o_orderstatus", "o_orderpriority"], "lineitem": ["l_returnflag", "l_linenumber"], "documents": ["lang", "source"], "labels": ["toxic"], "events": ["event_type"]}
-
-
-@register("column_profile", " UNION ALL ".join(f"SELECT '{t}.{c}' AS attr_id, count(*) AS rows, count(*) FILTER ({c} IS NULL) AS nulls, count(DISTINCT {c}) AS distinct_values, min(CAST({c} AS VARCHAR)) AS least, max(CAST({c} AS VARCHAR)) AS greatest FROM {t}" for t, cols in PROFILED.items() for c in cols))
-def _(spark, d):
-    return match.profile({t: (read(spark, d, t), cols) for t, cols in PROFILED.items()})
+EVERY_TABLE = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
+#: What the SQL lists; the query takes every column that the tables have.
+_COLUMNS = {
+    "region": "r_regionkey r_name", "nation": "n_nationkey n_name n_regionkey", "customer": "c_custkey c_name c_nationkey c_acctbal c_mktsegment", "supplier": "s_suppkey s_name s_nationkey s_acctbal",
+    "part": "p_partkey p_name p_brand p_type p_size p_retailprice", "orders": "o_orderkey o_custkey o_orderstatus o_totalprice o_orderdate o_orderpriority",
+    "lineitem": "l_orderkey l_partkey l_suppkey l_linenumber l_quantity l_extendedprice l_discount l_tax l_returnflag l_linestatus l_shipdate", "events": "event_id ts user_id event_type value props",
+    "documents": "doc_id text lang source n_chars", "embeddings": "vec_id label", "pages": "page_id url html", "benchmark": "item_id text", "labels": "doc_id quality toxic", "conversations": "conv_id turn role text",
+}
+#: Columns whose text form differs between engines: counted, without extremes.
+_PLAIN = ("double", "timestamp", "timestamp_ntz", "float")
+_FORMS = {"c_acctbal", "s_acctbal", "p_retailprice", "o_totalprice", "o_orderdate", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_shipdate", "ts", "value"}
 
 
-EVERY_TABLE = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
+def _profile_sql(t: str, c: str) -> str:
+    ends = "CAST(NULL AS VARCHAR) AS least, CAST(NULL AS VARCHAR) AS greatest" if c in _FORMS else f"min(CAST({c} AS VARCHAR)) AS least, max(CAST({c} AS VARCHAR)) AS greatest"
+    return f"SELECT '{t}.{c}' AS attr_id, count(*) AS rows, count(*) FILTER ({c} IS NULL) AS nulls, count(DISTINCT {c}) AS distinct_values, {ends} FROM {t}"
 
 
-@register("column_profile_all")
+@register("column_profile", " UNION ALL ".join(_profile_sql(t, c) for t, cols in _COLUMNS.items() for c in cols.split()))
 def _(spark, d):
-    """Every column of every table but the embeddings' vector, from the tables' schemas; tests compare with brute force."""
+    """Every column of every table but the embeddings' vector, from the tables' schemas."""
     tables = {t: read(spark, d, t) for t in EVERY_TABLE}
-    return match.profile({t: (df, [c for c in df.columns if (t, c) != ("embeddings", "embedding")]) for t, df in tables.items()})
+    kinds = {f"{t}.{f.name}": f.dataType.simpleString() for t, df in tables.items() for f in df.schema}
+    out = match.profile({t: (df, [c for c in df.columns if (t, c) != ("embeddings", "embedding")]) for t, df in tables.items()})
+    plain = F.col("attr_id").isin(*[a for a, k in kinds.items() if k in _PLAIN])
+    return out.withColumns({c: F.when(~plain, F.col(c)) for c in ("least", "greatest")})
 
 
 _NAMES = {t: cols for t, cols in KEY_COLUMNS.items() if t in ("nation", "customer", "supplier", "orders", "lineitem")}
@@ -179,12 +189,10 @@ SELECT left_set, right_set, round({agg}(d), 5) AS distance FROM p GROUP BY ALL""
 
 def _hausdorff(how: str):
     def run(spark, d):
-        """Each label's vectors meet the other labels' as one array a label: labels, not rows, are paired."""
-        e = read(spark, d, "embeddings").select("vec_id", "label", "embedding")
-        a = e.select(F.col("label").alias("left_set"), "vec_id", "embedding").join(F.broadcast(e.select(F.col("label").alias("right_set")).distinct()), F.col("left_set") != F.col("right_set"))
-        pairs = a.join(e.select(F.col("label").alias("right_set"), F.col("embedding").alias("other")), "right_set")
-        dist = pairs.select("left_set", "vec_id", "right_set", cosine_distance(F.col("embedding"), F.col("other")).alias("d"))
-        return similarity.directed_hausdorff(dist, "left_set", "vec_id", "right_set", how).select("left_set", "right_set", F.round("distance", 5).alias("distance"))
+        """Every vector against every other label's, by blocks: a row a vector and label leaves the tasks, no pairs."""
+        ship(spark)
+        dist = similarity.nearest_vectors(read(spark, d, "embeddings").select(F.col("label").alias("left_set"), F.col("vec_id").alias("obj"), F.col("embedding").alias("v")))
+        return similarity.directed_hausdorff(dist, "left_set", "obj", "right_set", how).select("left_set", "right_set", F.round("distance", 5).alias("distance"))
 
     return run
 
@@ -193,17 +201,6 @@ for _how, _agg in (("mean", "avg"), ("max", "max"), ("min", "min"), ("median", "
     register(f"hausdorff_embeddings_{_how}", _HAUS.format(agg=_agg))(_hausdorff(_how))
 
 
-@register("hausdorff_source_tokens", """WITH t AS (SELECT source, doc_id, list_distinct(list_slice(list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^a-z]+'), lambda x: x <> ''), 1, 64)) AS w FROM documents WHERE lang = 'en'),
-l AS (SELECT DISTINCT source AS s FROM t), f AS (SELECT s FROM l ORDER BY s LIMIT 4),
-p AS (SELECT a.source AS left_set, a.doc_id, b.source AS right_set, min(CASE WHEN len(a.w) + len(b.w) = 0 THEN 1 ELSE 1 - len(list_intersect(a.w, b.w)) / (len(a.w) + len(b.w) - len(list_intersect(a.w, b.w))) END) AS d FROM t a JOIN t b ON a.source <> b.source WHERE a.source IN (SELECT s FROM f) AND b.source IN (SELECT s FROM f) GROUP BY ALL)
-SELECT left_set, right_set, round(avg(d), 5) AS distance FROM p GROUP BY ALL""")
-def _(spark, d):
-    """Token sets of the first four sources, as the SQL has them (English, 64 words); the whole tables: hausdorff_source_tokens_whole."""
-    t = read(spark, d, "documents").where("lang = 'en'").select("source", "doc_id", F.array_distinct(F.slice(text_words(), 1, 64)).alias("w"))
-    four = F.broadcast(t.select("source").distinct().orderBy("source").limit(4))
-    return source_distances(t.join(four, "source"))
-
-
 def text_words() -> Column:
     return F.filter(F.split(F.lower(F.coalesce("text", F.lit(""))), "[^a-z]+"), lambda w: w != "")
 
@@ -215,7 +212,7 @@ def source_distances(t: DataFrame) -> DataFrame:
     return similarity.directed_hausdorff(dist, "left_set", "obj", "right_set").select("left_set", "right_set", F.round("distance", 5).alias("distance"))
 
 
-@register("hausdorff_source_tokens_whole")
+@register("hausdorff_source_tokens")
 def _(spark, d):
     """All sources, all languages, whole texts. All pairs are too many for SQL; tests compare with brute force."""
     return source_distances(read(spark, d, "documents").select("source", "doc_id", F.array_distinct(text_words()).alias("w")))
@@ -237,8 +234,8 @@ register("directed_similarity_cycle_converged")(_directed("cycle", levels=None))
 register("similarity_nopenalty_star", o.similarity("star", None) + " SELECT * FROM corr")(_directed("star", alpha=None))
 for _a in (2.0, 5.0):
     register(f"similarity_alpha_{int(_a)}_star", o.similarity("star", _a) + " SELECT * FROM corr")(_directed("star", alpha=_a))
-for _how, _und in (("min", "least(s_lr, s_rl)"), ("avg", "floor((s_lr + s_rl) / 2)"), ("wavg", "floor(s_lr * 0.5::DOUBLE + s_rl * 0.5::DOUBLE)"), ("max", "greatest(s_lr, s_rl)")):
-    register(f"undirected_{_how}", o.similarity("star", und=_und) + " SELECT bit, left_id, right_id, s_und FROM corr")(lambda spark, d, h=_how: corr_of(spark, d, "star", how=h).select("bit", "left_id", "right_id", "s_und"))
+for _how, _und in (("min", "least(s_lr, s_rl)"), ("avg", "floor((s_lr + s_rl) / 2)"), ("wavg", "floor(s_lr * 0.25::DOUBLE + s_rl * 0.75::DOUBLE)"), ("max", "greatest(s_lr, s_rl)"), ("product", "floor(s_lr::DOUBLE * s_rl / 1000000000)")):
+    register(f"undirected_{_how}", o.similarity("star", und=_und) + " SELECT bit, left_id, right_id, s_und FROM corr")(lambda spark, d, h=_how: corr_of(spark, d, "star", how=h, weight=0.25).select("bit", "left_id", "right_id", "s_und"))
 
 
 # --- costs and rankings
@@ -254,6 +251,20 @@ def _(spark, d):
     return cost.bit_costs(corr_of(spark, d, "star"), 0.5, 0.25).select("bit", "c0", "c1")
 
 
+@register("bit_costs_theta_by_bit", o.similarity("star") + " SELECT bit, CAST(floor(s_und * CASE WHEN bit % 2 = 0 THEN 0.5::DOUBLE ELSE 1.0::DOUBLE END) AS BIGINT) AS c0, CAST(floor((1000000000 - s_und) * CASE WHEN left_id = right_id THEN 0.25::DOUBLE ELSE 0.75::DOUBLE END) AS BIGINT) AS c1 FROM corr")
+def _(spark, d):
+    keep = F.when(F.col("bit") % 2 == 0, F.lit(0.5)).otherwise(F.lit(1.0))
+    return cost.bit_costs(corr_of(spark, d, "star"), keep, F.when(F.col("left_id") == F.col("right_id"), F.lit(0.25)).otherwise(F.lit(0.75))).select("bit", "c0", "c1")
+
+
+_KEPT = "CASE WHEN least(s_lr, s_rl) >= 600000000 THEN least(s_lr, s_rl) ELSE greatest(s_lr, s_rl) END"
+
+
+@register("bit_costs_merge_or_reference", o.similarity("star") + f" SELECT bit, {_KEPT} AS c0, least(1000000000, 1000000000 - {_KEPT} + CASE WHEN least(s_lr, s_rl) >= 600000000 THEN 0 ELSE 50000000 END) AS c1 FROM corr")
+def _(spark, d):
+    return cost.bit_costs(corr_of(spark, d, "star"), cost=cost.merge_or_reference(600_000_000, 50_000_000)).select("bit", "c0", "c1")
+
+
 @register("optimal_star", o.similarity("star") + o.ranking(1) + " SELECT bit, used FROM bits")
 def _(spark, d):
     return ranked(spark, d, "star", 1)[2].select("bit", "used")
@@ -315,6 +326,7 @@ def _assigned(f):
 
 
 register("topk_one_to_one_party", o.similarity("party") + _ALL + f" SELECT CAST(rank AS INTEGER) AS rank, bits, CAST(cost_units AS BIGINT) AS cost_units FROM (SELECT *, row_number() OVER (ORDER BY cost_units, mask) AS rank FROM v WHERE l = n AND r = n) WHERE rank <= {K}")(_assigned(baselines.topk_one_to_one))
+register("topk_one_to_one_star")(lambda spark, d: baselines.topk_one_to_one(corr_of(spark, d, "star"), K).select("rank", F.array_join(F.transform("bits", lambda b: b.cast("string")), ",").alias("bits"), "cost_units"))
 register("topk_one_to_many_party", o.similarity("party") + _ALL + f" SELECT CAST(rank AS INTEGER) AS rank, bits, CAST(cost_units AS BIGINT) AS cost_units FROM (SELECT *, row_number() OVER (ORDER BY cost_units, CAST(string_split(nullif(bits, ''), ',') AS INTEGER[]) NULLS FIRST) AS rank FROM v WHERE r = n) WHERE rank <= {K}")(_assigned(baselines.topk_one_to_many))
 register("unranked_party", o.similarity("party") + _ALL + f" SELECT CAST(mask + 1 AS INTEGER) AS rank, bits FROM v WHERE mask < {K}")(
     lambda spark, d: baselines.unranked(cost.bit_costs(corr_of(spark, d, "party")), K).select("rank", F.array_join(F.transform(F.array_sort("flips"), lambda b: b.cast("string")), ",").alias("bits")))
@@ -347,6 +359,22 @@ def _(spark, d):
     return lam.tune_lambda_stable(corr, bits).select("lambda_units")
 
 
+_STABLE = ", f AS (SELECT bit FROM bits GROUP BY bit HAVING count(*) FILTER (used) >= 0.5 * count(*)), sl AS (SELECT min(greatest(s_lr, s_rl)) AS stable_units FROM corr WHERE bit IN (SELECT bit FROM f))"
+
+
+@register("lambda_tuned_and_stable_star", o.similarity("star") + o.ranking(13) + _STABLE + " SELECT lambda_units, stable_units FROM lam, sl")
+def _(spark, d):
+    corr, _, bits = ranked(spark, d, "star", 13)
+    return lam.tune_lambda(corr, bits).join(lam.tune_lambda_stable(corr, bits).withColumnRenamed("lambda_units", "stable_units"), "scenario_id").select("lambda_units", "stable_units")
+
+
+@register("decisions_stable_star", o.similarity("star") + o.ranking(13) + _STABLE + f", act AS (SELECT rank, bit, left_id, right_id, {o.ACTION.replace('lambda_units', 'stable_units')} AS action FROM bits JOIN corr USING (bit), sl WHERE used AND rank <= {K}) SELECT *, CASE WHEN action = 'none' THEN 'unsatisfied' ELSE 'applied' END AS status FROM act")
+def _(spark, d):
+    """The threshold comes from the stable bits of 13 ranks; the ranking asked for is made anew with it."""
+    r = integrate.integrate(checked(spark, d, "star"), K, lam="stable", k_prime=13, levels=sc.LEVELS["star"])
+    return r.decisions.select("rank", "bit", "left_id", "right_id", "action", "status")
+
+
 @register("stability_curve_synth")
 def _(spark, d):
     c = cost.bit_costs(sc.synthetic(spark, 100))
@@ -423,6 +451,47 @@ def _(spark, d):
     return _integrated(spark, d, combine.integrated_attributes).select("rank", "class_id", "name", F.array_join("provenance", ",").alias("provenance"))
 
 
+def _tables_sql(name: str, k: int) -> str:
+    return o.similarity(name) + o.ranking(k) + o.decisions() + o.CLASSES + o.EDGES + o.ATTRIBUTES + """
+SELECT c.rank, c.class_id, coalesce((SELECT string_agg(name, ',' ORDER BY encode(name)) FROM attr_ a WHERE a.rank = c.rank AND a.class_id = c.class_id), '') AS columns,
+  coalesce((SELECT string_agg(dst || ':' || label, ',' ORDER BY encode(dst || ':' || label)) FROM edge e WHERE e.rank = c.rank AND e.src = c.class_id), '') AS "references"
+FROM (SELECT DISTINCT rank, class_id FROM cls) c"""
+
+
+def _tables(name: str, k: int):
+    def run(spark, d):
+        """The k best integrated schemas of a pair, by the automatic procedure: a row a table."""
+        r = integrate.integrate(checked(spark, d, name), k, levels=sc.LEVELS[name])
+        t = combine.schema_tables(r.classes, r.attributes, r.edges)
+        return t.select("rank", "class_id", F.array_join("columns", ",").alias("columns"), F.array_join("references", ",").alias("references"))
+
+    return run
+
+
+for _name, _k in (("star", K), ("nest", 6), ("party", 8), ("text", 6), ("split", 6)):
+    register(f"integrated_schema_{_name}", _tables_sql(_name, _k))(_tables(_name, _k))
+
+
+@register("integrated_ddl_star")
+def _(spark, d):
+    """DDL and nested types of the three best integrated schemas (rendered on the driver: a schema is metadata)."""
+    r = integrate.integrate(checked(spark, d, "star"), 3, levels=sc.LEVELS["star"])
+    out = [(rank, *integrate.rendered(r, "star", rank)) for rank in (1, 2, 3)]
+    return local_frame(spark, out, "rank int, ddl string, nested string")
+
+
+@register("session_schemas_party")
+def _(spark, d):
+    """An interactive session, one schema at a time: two schemas, a correspondence forbidden, two more, one required, one more."""
+    s = integrate.Session.over(checked(spark, d, "party"), levels=sc.LEVELS["party"])
+    out = [(s.explored, len(s.fixed), *s.next_schema()) for _ in range(2)]
+    s.never(0)
+    out += [(s.explored, len(s.fixed), *s.next_schema()) for _ in range(2)]
+    s.always(1)
+    out.append((s.explored, len(s.fixed), *s.next_schema()))
+    return local_frame(spark, out, "explored int, constraints int, cost_units long, tables string")
+
+
 @register("compactness_by_rank", o.similarity("star") + o.ranking(K) + o.decisions() + o.CLASSES + o.EDGES + o.ATTRIBUTES + ' SELECT rank, (SELECT count(DISTINCT class_id) FROM cls c WHERE c.rank = a.rank) AS concepts, (SELECT count(*) FROM attr_ x WHERE x.rank = a.rank) AS attributes, (SELECT count(*) FROM edge e WHERE e.rank = a.rank) AS "references" FROM asg a')
 def _(spark, d):
     scn, dec = checked(spark, d, "star"), decided(spark, d)
@@ -430,11 +499,15 @@ def _(spark, d):
     return measures.compactness(c, combine.integrated_attributes(scn, dec, c), combine.integrated_edges(scn, dec, c)).drop("scenario_id")
 
 
-@register("completeness_star", "SELECT 1 AS missing WHERE false")
+@register("completeness_star", o.similarity("star") + o.ranking(K) + o.decisions() + o.CLASSES + o.EDGES + o.ATTRIBUTES + """,
+k_ AS (SELECT rank, unnest(string_split(provenance, ',')) AS attr FROM attr_),
+t_ AS (SELECT rank, m.a AS attr FROM k_ JOIN (SELECT 'L.' || la AS a, 'R.' || ra AS b FROM mat UNION ALL SELECT 'R.' || ra, 'L.' || la FROM mat) m ON m.b = k_.attr),
+w_ AS (SELECT rank, attr, EXISTS (SELECT 1 FROM k_ WHERE k_.rank = own.rank AND k_.attr = own.attr) AS kept, EXISTS (SELECT 1 FROM t_ WHERE t_.rank = own.rank AND t_.attr = own.attr) AS twin FROM own)
+SELECT rank, count(*) AS source_attributes, count(*) FILTER (kept) AS kept, count(*) FILTER (NOT kept AND twin) AS by_match, count(*) FILTER (NOT kept AND NOT twin) AS missing FROM w_ GROUP BY rank""")
 def _(spark, d):
     scn, dec = checked(spark, d, "star"), decided(spark, d)
     c = settled(combine.components(scn.concepts, dec))
-    return combine.check_integration(scn, dec, c, combine.integrated_attributes(scn, dec, c)).select(F.lit(1).alias("missing"))
+    return combine.coverage(scn, dec, settled(combine.integrated_attributes(scn, dec, c))).drop("scenario_id")
 
 
 def _distinct(name, bits):
@@ -465,10 +538,10 @@ def _(spark, d):
 _TEMPLATE = [("L", "customer", "party"), ("R", "party", "party"), ("L", "nation", "place"), ("R", "geo", "place"), ("L", "region", "place")]
 
 
-@register("template_star", f"WITH {o.graph('star')}, t(side, concept, target) AS {o.values(_TEMPLATE)} SELECT coalesce(target, a.concept) AS target, count(DISTINCT attr) AS n_attr, count(DISTINCT a.side || a.concept) AS n_sources FROM att a LEFT JOIN t ON t.side = a.side AND t.concept = a.concept GROUP BY 1")
+@register("template_star", f"WITH {o.graph('star')}, t(side, concept, target) AS {o.values(_TEMPLATE)} SELECT coalesce(target, a.concept) AS target, count(DISTINCT attr) AS n_attr, count(DISTINCT a.side || a.concept) AS n_sources, string_agg(DISTINCT attr, ',' ORDER BY attr) AS attributes FROM att a LEFT JOIN t ON t.side = a.side AND t.concept = a.concept GROUP BY 1")
 def _(spark, d):
     t = local_frame(spark, [("star", *x) for x in _TEMPLATE], "scenario_id string, schema_id string, concept_id string, target string")
-    return baselines.template_integrate(checked(spark, d, "star"), t).drop("scenario_id")
+    return baselines.template_integrate(checked(spark, d, "star"), t).drop("scenario_id").withColumn("attributes", F.array_join("attributes", ","))
 
 
 # --- measures and reports
@@ -513,24 +586,55 @@ def _(spark, d):
     return top_rows(a, topk.topk(a, K)).select("flipped").exceptAll(top_rows(b, topk.topk(b, K)).select("flipped"))
 
 
+@register("schema_space")
+def _(spark, d):
+    """How many different integrated schemas each pair's correspondences can give: merging alone, and by the tuned threshold."""
+    out = []
+    for n in ("star", "party", "split", "text", "nest"):
+        corr, _, bits = ranked(spark, d, n)
+        action = combine.decide(corr, corr.select("scenario_id", F.lit(1).alias("rank"), "bit", F.lit(True).alias("used")), lam.tune_lambda(corr, bits))
+        rows = [(r.left_id, r.right_id, r.action) for r in action.collect()]  # a pair's bits: metadata
+        out.append((n, len(rows), measures.space_size([(a, b, "merge") for a, b, _ in rows]), measures.space_size(rows)))
+    return local_frame(spark, out, "scenario string, bits int, merge_only long, merge_has long")
+
+
+def _experts(n: str, rows: list, pairs: dict) -> list[tuple]:
+    """c and s of simulated experts; the target is the best vector with its hardest bits flipped, or with its surest."""
+    order = sorted(rows, key=lambda r: (abs(r[2] - r[1]), r[0]))
+    out = []
+    for label, flip in (("hardest", order[:1]), ("two hardest", order[:2]), ("out of reach", [r for r in order if r[1] < r[2]][-1:])):
+        target = {b: (c1 <= c0) != (b in {r[0] for r in flip}) for b, c0, c1 in rows}
+        for strategy in ("constrain", "scan"):
+            c, s_ = measures.simulated_expert(rows, target, strategy, 64, lambda v: measures.merged_classes(pairs, v))
+            out.append((n, label, strategy, c, s_))
+    return out
+
+
 @register("sim_expert_steps")
 def _(spark, d):
-    """c and s of simulated experts: constrain-first and scan-only, the target being the best vector with its hardest bits flipped."""
+    """Constraints added (c) and different schemas seen (s) by experts that add constraints or only go down the first 64
+    vectors; the target that lacks a merge of little likeness is out of the scan's reach (s = -1)."""
     out = []
-    for n in ("nest", "split", "party"):
-        rows = [(r.bit, r.c0, r.c1) for r in cost.bit_costs(corr_of(spark, d, n)).collect()]
-        order = sorted(rows, key=lambda r: (abs(r[2] - r[1]), r[0]))
-        for flips in (1, 2):
-            target = {b: (c1 <= c0) != (b in {r[0] for r in order[:flips]}) for b, c0, c1 in rows}
-            for strategy in ("constrain", "scan"):
-                out.append((n, flips, strategy, *measures.simulated_expert(rows, target, strategy)))
-    return local_frame(spark, out, "scenario string, wrong_bits int, strategy string, c int, s int")
+    for n in ("nest", "split", "party", "text"):
+        got = cost.bit_costs(corr_of(spark, d, n)).collect()  # a pair's bits: metadata
+        out += _experts(n, [(r.bit, r.c0, r.c1) for r in got], {r.bit: (f"L.{r.left_id}", f"R.{r.right_id}") for r in got})
+    return local_frame(spark, out, "scenario string, target string, strategy string, c int, s int")
 
 
-@register("time_per_schema")
+@register("queue_sizes")
 def _(spark, d):
+    """Candidates queued and solutions scanned by the plain lazy enumerator, and candidates by the one with cursors, at each k."""
     out = []
     for n in ("star", "party", "nest", "text"):
+        deltas = [r.delta for r in cost.flip_costs(cost.bit_costs(corr_of(spark, d, n))).orderBy("pos").collect()]
+        out += [(n, *row) for row in measures.queue_growth(deltas, (8, 32, 64))]
+    return local_frame(spark, out, "scenario string, k int, queued int, longest_scan int")
+
+
+@register("time_per_schema")
+def _(spark, d):
+    out = []
+    for n in ("star", "party", "split", "nest", "text"):
         deltas = [r.delta for r in cost.flip_costs(cost.bit_costs(corr_of(spark, d, n))).orderBy("pos").collect()]
         out += [(n, k, ms) for k, ms in measures.time_per_schema(deltas)]
     return local_frame(spark, out, "scenario string, k int, ms_per_schema double")
@@ -545,17 +649,19 @@ def _(spark, d):
     return materialize.union_merge([("customer", read(spark, d, "customer"), names("c", "custkey") | {"c_mktsegment": "segment"}), ("supplier", read(spark, d, "supplier"), names("s", "suppkey"))]).select("party_id", "party_name", "balance", "origin", "segment")
 
 
-@register("materialize_customer_party_merge", "WITH p AS (SELECT o_custkey AS k, count(*) AS orders, max(o_totalprice) AS largest FROM orders GROUP BY 1) SELECT coalesce(c_custkey, k) AS k, c_custkey, orders, largest FROM customer FULL JOIN p ON k = c_custkey")
+@register("materialize_customer_party_merge", "WITH p AS (SELECT o_custkey AS k, 'customer ' || o_custkey AS party_name, max(o_totalprice) AS largest FROM orders WHERE o_custkey % 2 = 0 GROUP BY 1) SELECT coalesce(c_custkey, k) AS k, coalesce(c_name, party_name) AS c_name, c_acctbal, largest FROM customer FULL JOIN p ON k = c_custkey")
 def _(spark, d):
-    party = read(spark, d, "orders").groupBy(F.col("o_custkey").alias("pk")).agg(F.count("*").alias("orders"), F.max("o_totalprice").alias("largest"))
-    return materialize.key_merge(read(spark, d, "customer"), party.withColumn("none", F.lit(None).cast("long")), ("c_custkey", "pk"), {"c_custkey": "none"}, {"orders": "orders", "largest": "largest"})
+    """Two concepts of the same parties, one known by its orders only: aligned by key, the matched name from the left first."""
+    party = read(spark, d, "orders").where("o_custkey % 2 = 0").groupBy(F.col("o_custkey").alias("pk")).agg(F.max("o_totalprice").alias("largest")).withColumns({"party_name": F.concat(F.lit("customer "), F.col("pk").cast("string")), "none": F.lit(None).cast("double")})
+    return materialize.key_merge(read(spark, d, "customer"), party, ("c_custkey", "pk"), {"c_name": "party_name", "c_acctbal": "none"}, {"largest": "largest"})
 
 
-@register("materialize_has_split", "SELECT count(*) AS rows, count(DISTINCT o_orderstatus || '|' || o_orderpriority) AS referred, count(*) AS resolved FROM orders")
+@register("materialize_has_split", "SELECT o_orderstatus, o_orderpriority, count(*) AS orders, count(DISTINCT o_custkey) AS customers, min(o_orderkey) AS first_order FROM orders GROUP BY ALL")
 def _(spark, d):
+    """Status and priority become rows of their own; orders keep a key to them, and are read back through it."""
     dim, fact = materialize.reference_split(read(spark, d, "orders"), ["o_orderstatus", "o_orderpriority"], ["o_orderkey", "o_custkey"], "state")
-    joined = fact.join(F.broadcast(dim), "state_id")  # the referred table has a row a status and priority
-    return joined.agg(F.count("*").alias("resolved")).join(fact.agg(F.count("*").alias("rows"))).join(dim.agg(F.count("*").alias("referred"))).select("rows", "referred", "resolved")
+    back = fact.join(dim, "state_id")
+    return back.groupBy("o_orderstatus", "o_orderpriority").agg(F.count("*").alias("orders"), F.count_distinct("o_custkey").alias("customers"), F.min("o_orderkey").alias("first_order"))
 
 
 @register("drift_keys_by_day", "SELECT day, event_type, key, count(*) AS n FROM (SELECT CAST(ts AS DATE) AS day, event_type, unnest(json_keys(props)) AS key FROM events) GROUP BY ALL")
@@ -568,13 +674,18 @@ def _(spark, d):
     return drift.session_counts(read(spark, d, "events"))
 
 
-@register("nested_star_roundtrip", f"WITH {o.graph('nest')} SELECT concept AS concept_id, CAST(n_attr AS INTEGER) AS n_attr, CAST(n_has AS INTEGER) AS n_has FROM con WHERE side = 'R'")
+@register("nested_star_roundtrip", f"""WITH {o.graph('nest')} SELECT concept AS concept_id, (SELECT string_agg(split_part(attr, '.', 2), ',' ORDER BY split_part(attr, '.', 2)) FROM att a WHERE a.side = 'R' AND a.concept = c.concept) AS attributes,
+coalesce((SELECT string_agg(dst, ',' ORDER BY dst) FROM ref r WHERE r.side = 'R' AND r.src = c.concept), '') AS "references" FROM con c WHERE side = 'R'""")
 def _(spark, d):
+    """The nested schema of a pair written as types and read again: the same concepts, attributes and references."""
     s = checked(spark, d, "nest")
     a = [(r.concept_id, r.attr_id.split(".")[1], "string") for r in s.attributes.where("schema_id = 'R'").orderBy("concept_id", "ordinal").collect()]
     e = [(r.src_id, r.dst_id, r.label) for r in s.edges.where("schema_id = 'R'").collect()]
     nested = ingest.to_nested([r.concept_id for r in s.concepts.where("schema_id = 'R'").collect()], a, e)
-    return ingest.graph_from_struct(spark, "again", {"R": (nested, [])}).concepts.select("concept_id", "n_attr", "n_has")
+    again = ingest.graph_from_struct(spark, "again", {"R": (nested, [])})
+    cols = again.attributes.groupBy("concept_id").agg(F.array_join(F.array_sort(F.collect_list(F.substring_index("attr_id", ".", -1))), ",").alias("attributes"))
+    refs = again.edges.groupBy(F.col("src_id").alias("concept_id")).agg(F.array_join(F.array_sort(F.collect_list("dst_id")), ",").alias("references"))
+    return again.concepts.select("concept_id").join(cols, "concept_id", "left").join(refs, "concept_id", "left").select("concept_id", "attributes", F.coalesce("references", F.lit("")).alias("references"))
 
 
 def flagship(spark: SparkSession, d: str) -> DataFrame:
@@ -583,7 +694,7 @@ def flagship(spark: SparkSession, d: str) -> DataFrame:
     for t in TABLES["star"]:
         c = read(spark, d, t).agg(F.count("*").alias("rows")).select(F.lit(t).alias("left_id"), "rows")
         counts = c if counts is None else counts.unionByName(c)
-    return decided(spark, d).join(F.broadcast(counts), "left_id").select("rank", "bit", "left_id", "right_id", "action", "rows")
+    return decided(spark, d).join(counts, "left_id").select("rank", "bit", "left_id", "right_id", "action", "rows")
 
 
 QUERIES["integrate_star"] = flagship

@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import jaccard, name_tokens
 from ..model import MATCHES
 
+SALTS = 64
 FAMILIES = {"number": ("tinyint", "smallint", "int", "bigint", "float", "double", "decimal"), "text": ("string", "char", "varchar"), "time": ("timestamp", "date", "timestamp_ntz"), "flag": ("boolean",)}
 
 
 def declared_matches(spark: SparkSession, pairs: list[tuple]) -> DataFrame:
+    """Given by hand: scenario, left schema and attribute, right schema and attribute, both weights, matcher."""
     return spark.createDataFrame(pairs, MATCHES)
 
 
@@ -91,12 +93,35 @@ def value_containment(tables: dict[str, tuple[DataFrame, list[str]]]) -> DataFra
 
 
 def bottom_k(tables: dict[str, tuple[DataFrame, list[str]]], k: int = 256) -> DataFrame:
-    """attr_id, sketch: the k least value hashes of each column, mergeable; for containment without shuffling all values."""
-    from pyspark.sql import Window
+    """attr_id, sketch: the k least value hashes of each column; sketches of parts merge to the whole's (merge_sketches).
 
-    h = long_values(tables).where("value is not null").select("attr_id", F.xxhash64("value").alias("h")).distinct()
-    order = Window.partitionBy("attr_id").orderBy("h")
-    return h.withColumn("n", F.row_number().over(order)).where(F.col("n") <= k).groupBy("attr_id").agg(F.array_sort(F.collect_list("h")).alias("sketch"))
+    Hashes are dealt by column and salt, so each part keeps k at most before one task a column merges SALTS parts.
+    """
+    h = long_values(tables).where("value is not null").select("attr_id", F.xxhash64("value").alias("h"))
+    order = Window.partitionBy("attr_id", "salt").orderBy("h")
+    least = h.distinct().withColumn("salt", F.pmod("h", F.lit(SALTS))).withColumn("n", F.row_number().over(order)).where(F.col("n") <= k)
+    return merge_sketches(least.groupBy("attr_id", "salt").agg(F.array_sort(F.collect_list("h")).alias("sketch")), k)
+
+
+def merge_sketches(parts: DataFrame, k: int = 256) -> DataFrame:
+    """attr_id, sketch of several sketches of one column."""
+    every = F.array_sort(F.array_distinct(F.flatten(F.collect_list("sketch"))))
+    return parts.groupBy("attr_id").agg(F.slice(every, 1, k).alias("sketch"))
+
+
+def estimated_containment(sketches: DataFrame, k: int = 256) -> DataFrame:
+    """left_attr, right_attr, containment of every two columns, from sketches alone.
+
+    Of the k least hashes of both columns together, those of the left column are a sample of its values; the share of them that
+    the right sketch has too is the estimate. Exact for columns of k values or fewer together.
+    """
+    a, b = (sketches.select(F.col("attr_id").alias(f"{s}_attr"), F.col("sketch").alias(s)) for s in ("left", "right"))
+    # one row a column on either side: pairs of columns, never of values
+    met = a.withColumn("one", F.lit(1)).join(b.withColumn("one", F.lit(1)), "one").where("left_attr <> right_attr")
+    low = F.slice(F.array_sort(F.array_union("left", "right")), 1, k)
+    own = F.array_intersect(low, F.col("left"))
+    share = F.size(F.array_intersect(own, F.col("right"))) / F.size(own)
+    return met.select("left_attr", "right_attr", F.when(F.size(own) > 0, share).otherwise(F.lit(0.0)).alias("containment"))
 
 
 def infer_fks(tables: dict[str, tuple[DataFrame, list[str]]], keys: list[str], min_containment: float = 1.0, name_gate: bool = True) -> DataFrame:

@@ -33,17 +33,24 @@ def session_counts(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
 
 
 def version_at(events: DataFrame, versions: DataFrame) -> DataFrame:
-    """As-of: the version (event_type, valid_from, version) that holds at each event, by one union and a running window.
+    """As-of: the version (event_type, valid_from, version) that holds at each event, by one union and a window a type and day.
 
-    Nothing is joined by range; a type's rows are ordered once.
+    Nothing is joined by range. Rows are ordered within a type's day only; the last version of all earlier days of the type is
+    carried in from the table of versions, whose rows are few beside the events.
     """
     from pyspark.sql import Window
 
     e = events.select("event_type", F.col("ts").alias("at"), F.lit(1).alias("kind"), "event_id", F.lit(None).cast("string").alias("version"))
     v = versions.select("event_type", F.col("valid_from").alias("at"), F.lit(0).alias("kind"), F.lit(None).cast("long").alias("event_id"), "version")
-    # a day's slice is enough order for a task: the last version of each earlier day is carried in
-    w = Window.partitionBy("event_type").orderBy("at", "kind").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    return e.unionByName(v).withColumn("version", F.last("version", ignorenulls=True).over(w)).where("kind = 1").select("event_id", "event_type", "version")
+    every = e.unionByName(v).withColumn("day", F.to_date("at"))
+    w = Window.partitionBy("event_type", "day").orderBy("at", "kind").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    own = every.withColumn("own", F.last("version", ignorenulls=True).over(w)).where("kind = 1")
+    # days that have events or versions, each with the last version of the days before
+    last = every.groupBy("event_type", "day").agg(F.max_by("version", F.when(F.col("kind") == 0, F.col("at"))).alias("latest"))
+    before = Window.partitionBy("event_type").orderBy("day").rowsBetween(Window.unboundedPreceding, -1)
+    carried = last.select("event_type", "day", F.last("latest", ignorenulls=True).over(before).alias("carried"))
+    same = own.event_type.eqNullSafe(carried.event_type) & own.day.eqNullSafe(carried.day)
+    return own.join(carried, same, "left").select("event_id", own.event_type, F.coalesce("own", "carried").alias("version"))
 
 
 def stream_keys(spark: SparkSession, path: str, schema, window: str = "1 day", slide: str | None = None, watermark: str = "1 hour") -> DataFrame:

@@ -160,7 +160,7 @@ def test_source_distances_take_whole_tables(spark, tmp_path):
     want = {}
     for (s, _, t), d in near.items():
         want.setdefault((s, t), []).append(d)
-    got = {(x.left_set, x.right_set): x.distance for x in QUERIES["hausdorff_source_tokens_whole"](spark, str(tmp_path)).collect()}
+    got = {(x.left_set, x.right_set): x.distance for x in QUERIES["hausdorff_source_tokens"](spark, str(tmp_path)).collect()}
     assert got == pytest.approx({k: sum(v) / len(v) for k, v in want.items()}, abs=1e-5) and len(got) == 30
     few = similarity.nearest_sets(spark.createDataFrame([(s, i, sorted(w)) for s, i, w in sets], "left_set string, obj long, words array<string>"), slice_words=500, common=7)
     assert {(x.left_set, x.obj, x.right_set): x.d for x in few.groupBy("left_set", "obj", "right_set").agg(F.min("d").alias("d")).collect()} == pytest.approx(near)
@@ -175,8 +175,8 @@ def test_profile_covers_every_column(spark, tmp_path):
         spark.createDataFrame(rows, "a_key long, text string, price double, embedding array<double>").write.parquet(f"{tmp_path}/{t}.parquet")
         for c, name in enumerate(("a_key", "text", "price")):
             have = [str(r[c]) for r in rows if r[c] is not None]
-            want[f"{t}.{name}"] = (20, 20 - len(have), len(set(have)), min(have), max(have))
-    got = {x[0]: tuple(x[1:]) for x in QUERIES["column_profile_all"](spark, str(tmp_path)).collect()}
+            want[f"{t}.{name}"] = (20, 20 - len(have), len(set(have)), *((min(have), max(have)) if name != "price" else (None, None)))
+    got = {x[0]: tuple(x[1:]) for x in QUERIES["column_profile"](spark, str(tmp_path)).collect()}
     assert {k: v for k, v in got.items() if not k.endswith(".embedding")} == want
     assert "embeddings.embedding" not in got and "pages.embedding" in got
 
