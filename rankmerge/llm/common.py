@@ -22,6 +22,7 @@ from ..shipping import ship
 
 CELL_SCHEMA = "kind int, bucket long, batch long, cell binary"
 SIGN = np.uint64(1 << 63)
+_WRITTEN: list[str] = []
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -30,9 +31,12 @@ def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share, from spark.checkpoint.dir; one of our own only where that is unset."""
+    """The folder that all executors share, from spark.checkpoint.dir. Where that is unset, a local session (as in tests) gets a
+    temporary folder; on a cluster it is an error."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         folder = tempfile.mkdtemp(prefix="rankmerge-")
         spark.sparkContext.setCheckpointDir(folder)
     return folder
@@ -43,9 +47,24 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _WRITTEN.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def written() -> int:
+    """How many tables `stored` has written: a mark for forget()."""
+    return len(_WRITTEN)
+
+
+def forget(spark: SparkSession, mark: int) -> None:
+    """Deletes the tables that `stored` has written since the mark; whatever was made from them must be written itself."""
+    context = spark.sparkContext
+    paths, _WRITTEN[mark:] = _WRITTEN[mark:], []
+    for path in paths:
+        where = context._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(context._jsc.hadoopConfiguration()).delete(where, True)
+
+
 def text_bytes(docs: DataFrame, text: str) -> int:
     return int(docs.agg(F.sum(F.octet_length(text).cast("long"))).first()[0] or 0)
 

@@ -15,7 +15,7 @@ target 0. Results depend on the rows alone, not on their order or partitions.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import stored
@@ -31,24 +31,24 @@ def word_count(text: Column) -> Column:
     return F.when(text.isNull(), F.lit(0)).otherwise(F.regexp_count(text, F.lit(r"[^\x20\x09-\x0D]+"))).cast("long")
 
 
-def water_fill(sizes: dict, weights: dict, total: float | None = None, cap: float = CAP) -> dict:
-    """Targets in proportion to weights, none above cap times its size; what is cut off is shared again by weight."""
-    left, open_, out = float(sum(sizes.values()) if total is None else total), set(sizes), {}
-    while open_:
-        w = sum(weights[s] for s in open_)
-        over = {s for s in open_ if left * weights[s] / w > cap * sizes[s]}
-        if not over:
-            out |= {s: left * weights[s] / w for s in open_}
-            break
-        for s in over:
-            out[s] = float(cap * sizes[s])
-        left -= sum(out[s] for s in over)
-        open_ -= over
-    return out
-
+def targets(sizes: DataFrame, weights: tuple[float, ...], total: float | None = None, cap: float = CAP) -> DataFrame:
+    """s, size and target: shares in proportion to weights, none above cap times its size; what is cut off is shared again.
 
-def sources_in_order(names: list) -> list:
-    return sorted((s for s in names if s is not None), key=lambda s: [ord(c) for c in s]) + [None] * (None in names)
+    Sources in the order of size by weight are cut off first. After the first i of them the others' common level is what is left
+    by the weight that is left; the first source that the level does not cut off sets it. One row a source passes one task.
+    """
+    order = Window.orderBy(F.col("s").asc_nulls_last())
+    weight = F.element_at(F.array(*[F.lit(float(w)) for w in weights]), ((F.row_number().over(order) - 1) % len(weights) + 1).cast("int"))
+    rows = sizes.withColumn("w", weight)
+    fill = Window.orderBy(F.col("size") / F.col("w"), F.col("s").asc_nulls_last())
+    every, before = Window.partitionBy(), fill.rowsBetween(Window.unboundedPreceding, -1)
+    whole = F.lit(float(total)) if total is not None else F.sum("size").over(every)
+    left = whole - F.coalesce(F.sum(F.col("size") * F.lit(float(cap))).over(before), F.lit(0.0))
+    open_ = F.sum("w").over(every) - F.coalesce(F.sum("w").over(before), F.lit(0.0))
+    rows = rows.withColumns({"level": left / open_, "i": F.row_number().over(fill)})
+    fits = F.col("level") * F.col("w") <= F.col("size") * F.lit(float(cap))
+    rows = rows.withColumn("common", F.min_by("level", F.when(fits, F.col("i"))).over(every))
+    return rows.select("s", "size", F.least(F.col("size") * F.lit(float(cap)), F.coalesce(F.col("common"), F.lit(float("inf"))) * F.col("w")).alias("target"))
 
 
 def hash_of(id_col: str, text_col: str) -> Column:
@@ -57,65 +57,44 @@ def hash_of(id_col: str, text_col: str) -> Column:
     return F.conv(F.substring(F.md5(key), 1, BITS // 4), 16, 10).cast("long")
 
 
-def _lookup(spark, rows: list, schema: str) -> DataFrame:
-    return F.broadcast(spark.createDataFrame(rows, schema))
-
-
-def mix_sources(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = WEIGHTS, total: float | None = None, carry: tuple[str, ...] = (), max_sources: int = 100_000) -> DataFrame:
+def mix_sources(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: tuple[float, ...] = WEIGHTS, total: float | None = None, carry: tuple[str, ...] = ()) -> DataFrame:
     """id, source, carried columns, size, source_size, target, copies (times a document is taken, with taken = copies * size).
 
-    Sources, not documents, reach the driver: one row each (more than max_sources raise an error), and for each level
-    one boundary bucket a source. The lookups that are broadcast have one row a source too.
+    Nothing comes to the driver: sizes, targets and boundaries are tables of one row a source, joined as their size allows.
     """
-    spark = docs.sparkSession
     base = docs.select(F.col(id_col), *[F.col(c) for c in dict.fromkeys((source_col, *carry)) if c != id_col], word_count(F.col(text_col)).alias("__size"), hash_of(id_col, text_col).alias("__hash"))
     if not carry:
         base = stored(base, "mix")
     narrow = base.select(F.col(source_col).alias("s"), F.col("__size").alias("n"), F.col("__hash").alias("h"))
     if carry:
         narrow = stored(narrow, "mix")
-    # first level: the histogram gives sizes and boundary buckets at once
-    level = narrow.groupBy("s", F.shiftright("h", BITS - LEVEL_BITS).alias("b")).agg(F.sum("n").alias("n"))
-    found = level.groupBy("s").agg(F.sum("n").alias("size"), F.expr("array_sort(collect_list(struct(b, n)))").alias("bins")).limit(max_sources + 1).collect()
-    if len(found) > max_sources:
-        raise ValueError(f"more than {max_sources} sources")
-    sizes = {r.s: r["size"] for r in found}
-    order = sources_in_order(list(sizes))
-    targets = water_fill(sizes, {s: weights[i % len(weights)] for i, s in enumerate(order)}, total)
-    whole, budget, low, state = {}, {}, {}, {}
-    for r in found:
-        t, n = targets[r.s], sizes[r.s]
-        whole[r.s] = int(t // n) if n else 0
-        budget[r.s] = t - whole[r.s] * n
-        low[r.s] = 0
-        state[r.s] = [(b, m) for b, m in r.bins]
+    # first level: one histogram gives sizes and boundary buckets
     shift = BITS - LEVEL_BITS
-    limit: dict = {}
+    cells = stored(narrow.groupBy("s", F.shiftright("h", shift).alias("b")).agg(F.sum("n").alias("n")), "cells")
+    plan = targets(cells.groupBy("s").agg(F.sum("n").alias("size")), weights, total)
+    whole = F.when(F.col("size") > 0, F.floor(F.col("target") / F.col("size"))).otherwise(F.lit(0)).cast("int")
+    plan = plan.withColumn("whole", whole).withColumn("budget", F.col("target") - F.col("whole") * F.col("size"))
+    plan = stored(plan.withColumns({"low": F.lit(0).cast("long"), "limit": F.lit(None).cast("long")}), "plan")
+    up_to = Window.partitionBy("s").orderBy("b").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     while True:
-        open_ = []
-        for s, bins in state.items():
-            run = 0.0
-            for b, m in bins:
-                if run + m > budget[s]:
-                    budget[s] -= run
-                    low[s] = low[s] + (b << shift) if shift < BITS - LEVEL_BITS else b << shift
-                    open_.append(s)
-                    break
-                run += m
-            else:
-                limit[s] = (low[s] + (1 << (shift + LEVEL_BITS))) if shift < BITS - LEVEL_BITS else 1 << BITS
-        if not open_ or shift == 0:
-            for s in open_:  # a single hash: taken if that comes nearer to the budget
-                m = next(m for b, m in state[s] if low[s] & ((1 << LEVEL_BITS) - 1) == b)
-                limit[s] = low[s] + (1 if budget[s] > m / 2 else 0)
+        # the bucket where a source's running sum passes its budget; a histogram has 2 ** LEVEL_BITS cells a source at most
+        open_ = plan.where("limit is null").select(F.col("s").alias("e"), "budget")
+        runs = cells.join(open_, F.col("s").eqNullSafe(F.col("e"))).withColumn("run", F.sum("n").over(up_to)).where("run > budget")
+        edge = runs.groupBy("s").agg(F.min_by(F.struct("b", (F.col("run") - F.col("n")).alias("before"), "n"), "b").alias("x")).select("s", "x.*")
+        met = plan.alias("p").join(edge.withColumnRenamed("s", "e"), F.col("p.s").eqNullSafe(F.col("e")), "left")
+        still = F.col("limit").isNull()
+        low = F.when(still & F.col("b").isNotNull(), F.col("low") + F.shiftleft(F.col("b"), shift)).otherwise(F.col("low"))
+        budget = F.when(still & F.col("b").isNotNull(), F.col("budget") - F.col("before")).otherwise(F.col("budget"))
+        limit = F.when(still & F.col("b").isNull(), F.col("low") + F.lit(1 << (shift + LEVEL_BITS))).otherwise(F.col("limit"))
+        if shift == 0:  # a single hash: taken if that comes nearer to the budget
+            limit = F.when(still & F.col("b").isNotNull(), low + (budget > F.col("n") / 2).cast("long")).otherwise(limit)
+        plan = stored(met.select("s", "size", "target", "whole", budget.alias("budget"), low.alias("low"), limit.alias("limit")), "plan")
+        if shift == 0:
             break
         shift -= LEVEL_BITS
-        edges = _lookup(spark, [(s, low[s]) for s in open_], "s string, low long")
-        inside = narrow.join(edges.withColumnRenamed("s", "e"), F.col("s").eqNullSafe(F.col("e"))).where((F.col("h") >= F.col("low")) & (F.col("h") < F.col("low") + F.lit(1 << (shift + LEVEL_BITS))))
-        fine = inside.groupBy("s", F.shiftright(F.col("h") - F.col("low"), shift).alias("b")).agg(F.sum("n").alias("n"))
-        got = fine.groupBy("s").agg(F.expr("array_sort(collect_list(struct(b, n)))").alias("bins")).collect()
-        state = {r.s: [(b, m) for b, m in r.bins] for r in got}
-    plan = _lookup(spark, [(s, sizes[s], targets[s], whole[s], limit[s]) for s in sizes], "__s string, source_size long, target double, __whole int, __limit long")
+        inside = narrow.join(plan.where("limit is null").select(F.col("s").alias("e"), "low"), F.col("s").eqNullSafe(F.col("e"))).where((F.col("h") >= F.col("low")) & (F.col("h") < F.col("low") + F.lit(1 << (shift + LEVEL_BITS))))
+        cells = inside.groupBy("s", F.shiftright(F.col("h") - F.col("low"), shift).alias("b")).agg(F.sum("n").alias("n"))
+    plan = plan.select(F.col("s").alias("__s"), F.col("size").alias("source_size"), "target", F.col("whole").alias("__whole"), F.col("limit").alias("__limit"))
     out = base.join(plan, F.col(source_col).eqNullSafe(F.col("__s")))
     copies = F.when(F.col("__size") == 0, F.lit(0)).otherwise(F.col("__whole") + (F.col("__hash") < F.col("__limit")).cast("int"))
     return out.select(id_col, *[c for c in dict.fromkeys((source_col, *carry)) if c != id_col], F.col("__size").alias("size"), "source_size", "target", copies.alias("copies"), (copies * F.col("__size")).cast("long").alias("taken"))

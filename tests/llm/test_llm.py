@@ -367,9 +367,36 @@ def test_mixes_are_nested(docs):
     assert all(small[i] <= large[i] for i in small) and small != large
 
 
-def test_water_fill():
-    assert mixing.water_fill({"a": 10, "b": 90}, {"a": 1, "b": 1}) == {"a": 30.0, "b": 70.0}
-    assert mixing.water_fill({"a": 0}, {"a": 1}) == {"a": 0.0}
+def water_fill(sizes: dict, weights: dict, total: float | None = None, cap: float = 3) -> dict:
+    left, open_, out = float(sum(sizes.values()) if total is None else total), set(sizes), {}
+    while open_:
+        w = sum(weights[s] for s in open_)
+        over = {s for s in open_ if left * weights[s] / w > cap * sizes[s]}
+        if not over:
+            return out | {s: left * weights[s] / w for s in open_}
+        out |= {s: float(cap * sizes[s]) for s in over}
+        left -= sum(out[s] for s in over)
+        open_ -= over
+    return out
+
+
+def test_water_fill(spark):
+    r = random.Random(4)
+    for total in (None, 5.0, 1e6):
+        for n in (1, 2, 7, 40):
+            sizes = {**{f"s{i:02}": r.choice([0, 1, 5, 90, 1000]) for i in range(n)}, None: 3}
+            order = sorted(x for x in sizes if x is not None) + [None]
+            weights = {x: (1, 2, 3)[i % 3] for i, x in enumerate(order)}
+            df = spark.createDataFrame(list(sizes.items()), "s string, size long")
+            got = {x.s: x.target for x in mixing.targets(df, (1, 2, 3), total).collect()}
+            assert got == pytest.approx(water_fill(sizes, weights, total))
+
+
+def test_mixing_odd_tables(spark):
+    rows = [(1, "a b c", None, 1), (1, "a b c", None, 1), (None, None, "x", 2), (2, "", "x", 3), (3, "q " * 500, "y", 4)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, size long").withColumn("target", F.lit("clash"))
+    got = sorted((x.doc_id or 0, x["size"], x.taken) for x in mixing.mix_sources(df).collect())
+    assert [x[:2] for x in got] == [(0, 0), (1, 3), (1, 3), (2, 0), (3, 500)] and got[1] == got[2] and got[0][2] == 0
 
 
 # --- 9
