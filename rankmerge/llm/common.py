@@ -189,6 +189,11 @@ def cell_batch(rows: list[tuple]) -> pa.RecordBatch:
     return pa.record_batch({"kind": pa.array(kinds, pa.int32()), "bucket": pa.array(bucket, pa.int64()), "batch": pa.array(batch, pa.int64()), "cell": pa.array(cell, pa.binary())})
 
 
+def trim() -> None:
+    """Gives memory that Arrow no longer uses back: workers live on between batches and stages."""
+    pa.default_memory_pool().release_unused()
+
+
 def ask(packed: DataFrame, request: Callable[[int, pa.Table], list[tuple]]) -> DataFrame:
     """request(batch, rows) -> cells, for every packed batch."""
 
@@ -196,6 +201,7 @@ def ask(packed: DataFrame, request: Callable[[int, pa.Table], list[tuple]]) -> D
         for p in parts:
             for batch, blob in zip(p.column("batch").to_pylist(), p.column("blob"), strict=True):
                 yield cell_batch(request(batch, unpack(blob.as_py())))
+                trim()
 
     return packed.select("batch", "blob").mapInArrow(run, CELL_SCHEMA)
 
@@ -205,7 +211,10 @@ def answer(cells: DataFrame, reply: Callable[[list[tuple]], list[tuple]], n: int
 
     def run(table: pa.Table) -> pa.Table:
         rows = sorted(zip(*(table.column(c).to_pylist() for c in ("kind", "bucket", "batch", "cell")), strict=True), key=lambda r: r[:3])
-        return pa.Table.from_batches([cell_batch(reply(rows))])
+        out = pa.Table.from_batches([cell_batch(reply(rows))])
+        del rows
+        trim()
+        return out
 
     return cells.repartition(n, "bucket").groupBy("bucket").applyInArrow(run, CELL_SCHEMA)
 
@@ -221,6 +230,7 @@ def meet(packed: DataFrame, replies: DataFrame, use: Callable[[int, pa.Table, li
         answers = sorted(zip(*(right.column(c).to_pylist() for c in ("kind", "bucket", "batch", "cell")), strict=True), key=lambda r: r[:3])
         for batch, blob in zip(left.column("batch").to_pylist(), left.column("blob"), strict=True):
             out.append(use(batch, unpack(blob.as_py()), answers))
+            trim()
         return pa.concat_tables(out).cast(empty) if out else empty.empty_table()
 
     return packed.select("batch", "blob").groupBy("batch").cogroup(replies.groupBy("batch")).applyInArrow(run, schema)

@@ -43,7 +43,7 @@ ASK3 = (8, 8, 8, 5)
 TELL3 = (5, 8, 5)
 HOT = 64
 #: Bytes of content that a bucket compares at once, where several anchors fill them.
-CONTENT = 1 << 21
+CONTENT = 1 << 20
 CODEC = "zstd"
 
 
