@@ -57,7 +57,7 @@ class Tokens:
         words = np.concatenate(parts)
         self.count = counts + 1
         stop = np.cumsum(self.count)
-        self.row = np.repeat(np.arange(n), self.count)
+        self.row = np.repeat(np.arange(n, dtype=np.int32), self.count)
         token = np.empty(len(words) + n, np.uint64)
         last = np.zeros(len(token), bool)
         last[stop - 1] = True
@@ -66,14 +66,20 @@ class Tokens:
         context[1:] = token[:-1]
         context[stop - self.count] = BOS
         train = self.fold != TEST_FOLD
+        pair = mix(context * np.uint64(0x9E3779B97F4A7C15) + mix(token))
+        del words, parts, context, last, buf
         self.word, at = np.unique(np.concatenate([token, np.full(n, BOS)]), return_inverse=True)
-        self.token, bos = at[: len(token)], at[len(token) :]
-        self.context = np.empty(len(token), np.int64)
+        del token
+        at = at.astype(np.int32)  # places within a batch
+        self.token, bos = at[: len(pair)], at[len(pair) :]
+        self.context = np.empty(len(pair), np.int32)
         self.context[1:] = self.token[:-1]
         if n:
             self.context[stop - self.count] = bos[0]
         self.word_count = np.bincount(at[np.concatenate([train[self.row], train])], minlength=len(self.word))
-        self.pair, self.at_pair = np.unique(mix(context * np.uint64(0x9E3779B97F4A7C15) + mix(token)), return_inverse=True)
+        self.pair, at_pair = np.unique(pair, return_inverse=True)
+        del pair
+        self.at_pair = at_pair.astype(np.int32)
         self.pair_count = np.bincount(self.at_pair[train[self.row]], minlength=len(self.pair))
 
     def cells(self, n: int) -> list[Cells]:
@@ -170,7 +176,7 @@ def learn_mixtures(cells: list[tuple[int, float, float, int]], uniform: float, r
     return out
 
 
-def interpolated_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", batch_bytes: int = 6 << 20) -> DataFrame:
+def interpolated_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", batch_bytes: int = 4 << 20) -> DataFrame:
     """id, held_out, n_tokens, n_known, train_tokens, base_score, score of every row."""
     spark = docs.sparkSession
     docs = docs.select(id_col, text_col)
