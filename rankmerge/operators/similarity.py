@@ -82,7 +82,7 @@ def _directed(scn: Scenario, walks: DataFrame, pairs: DataFrame, alpha: float |
 
 def similarity_table(scn: Scenario, alpha: float | None = 1.0, levels: int | None = None) -> DataFrame:
     """scenario_id, left_schema, right_schema, left_id, right_id, s_lr, s_rl of all pairs with any non-zero similarity."""
-    walks = walk_mass(scn, levels)
+    walks = walk_mass(scn, levels) if levels is None else settled(walk_mass(scn, levels))  # once, for both directions and sides
     m = scn.matches
     lr = m.select("scenario_id", F.col("left_schema").alias("from_schema"), F.col("left_attr").alias("from_attr"), F.col("right_schema").alias("to_schema"), F.col("right_attr").alias("to_attr"), F.col("w_lr").alias("w"))
     rl = m.select("scenario_id", F.col("right_schema").alias("from_schema"), F.col("right_attr").alias("from_attr"), F.col("left_schema").alias("to_schema"), F.col("left_attr").alias("to_attr"), F.col("w_rl").alias("w"))

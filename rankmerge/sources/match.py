@@ -69,13 +69,23 @@ def long_values(tables: dict[str, tuple[DataFrame, list[str]]]) -> DataFrame:
 
 
 def profile(tables: dict[str, tuple[DataFrame, list[str]]], approximate: bool = False) -> DataFrame:
-    """attr_id, rows, nulls, distinct_values, least, greatest: one scan a table. Sketched distinct counts if approximate.
+    """attr_id, rows, nulls, distinct_values, least, greatest. Sketched distinct counts if approximate.
 
-    Exact distinct counts shuffle each different value once; sketches shuffle a few kilobytes a column.
+    Values are counted by 128 bits of hash, so that long texts are never shuffled; each different one is shuffled once, or a few
+    kilobytes a column by sketches. Extremes are one row a table, without grouping, so nothing is sorted for them.
     """
-    v = long_values(tables)
-    distinct = F.approx_count_distinct("value") if approximate else F.count_distinct("value")
-    return v.groupBy("attr_id").agg(F.count("*").alias("rows"), F.count_if(F.col("value").isNull()).alias("nulls"), distinct.alias("distinct_values"), F.min("value").alias("least"), F.max("value").alias("greatest"))
+    long = None
+    ends = None
+    for name, (df, cols) in tables.items():
+        text = [F.col(c).cast("string") for c in cols]
+        pairs = [F.struct(F.lit(f"{name}.{c}").alias("attr_id"), F.when(t.isNotNull(), F.xxhash64(t)).alias("h"), F.when(t.isNotNull(), F.xxhash64(t, F.lit(1))).alias("g")) for c, t in zip(cols, text, strict=True)]
+        part = df.select(F.explode(F.array(*pairs)).alias("x")).select("x.*")
+        edge = df.agg(*[F.struct(F.min(t).alias("least"), F.max(t).alias("greatest")).alias(f"c{i}") for i, t in enumerate(text)])
+        edge = edge.select(F.explode(F.array(*[F.struct(F.lit(f"{name}.{c}").alias("attr_id"), F.col(f"c{i}.least").alias("least"), F.col(f"c{i}.greatest").alias("greatest")) for i, c in enumerate(cols)])).alias("x")).select("x.*")
+        long, ends = (part, edge) if long is None else (long.unionByName(part), ends.unionByName(edge))
+    distinct = F.approx_count_distinct("h") if approximate else F.count_distinct("h", "g")
+    counts = long.groupBy("attr_id").agg(F.count("*").alias("rows"), F.count_if(F.col("h").isNull()).alias("nulls"), distinct.alias("distinct_values"))
+    return ends.join(counts, "attr_id", "left").select("attr_id", F.coalesce("rows", F.lit(0).cast("long")).alias("rows"), F.coalesce("nulls", F.lit(0).cast("long")).alias("nulls"), F.coalesce("distinct_values", F.lit(0).cast("long")).alias("distinct_values"), "least", "greatest")
 
 
 def value_containment(tables: dict[str, tuple[DataFrame, list[str]]]) -> DataFrame:
