@@ -22,6 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+from .common import trim
 from .textkernel import BASES, mix, prefix, slices, spans
 
 #: Fixed value: the pattern whose pieces `pieces` finds without a regular expression.
@@ -87,7 +88,7 @@ class Merges:
             rest = np.ones(len(left), bool)
             rest[free] = False
             left, val, at = left[rest], val[rest], (at[rest] + np.uint64(1)) & self.mask
-        self._keep(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, "<u4"))
+        self.forget()
         self.kind = kinds() if pattern == GPT_PATTERN else None
 
     def _hash(self, keys: np.ndarray) -> np.ndarray:
@@ -234,6 +235,10 @@ class Merges:
     def _keep(self, known: np.ndarray, size: np.ndarray, flat: np.ndarray) -> None:
         self.known, self.size, self.flat, self.where = known, size, flat, np.cumsum(size) - size
 
+    def forget(self) -> None:
+        """Drops the pieces met so far; the vocabulary's tables stay."""
+        self._keep(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, "<u4"))
+
     def pieces(self, code: np.ndarray, stop: np.ndarray, texts: list[str]) -> np.ndarray:
         """Where the pieces start, in code points of the joined texts."""
         n = len(code)
@@ -307,6 +312,8 @@ def bpe_encode(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str
                     cols["decoded"] = pa.array([merges.decode(x) for x in ids], pa.binary())
                 yield pa.record_batch(cols)
                 i = j
+        merges.forget()
+        trim()
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
     return docs.select(*dict.fromkeys([*keep, text_col])).mapInArrow(run, f"{schema}, n_tokens long, ids binary" + ", decoded binary" * decoded)

@@ -8,6 +8,7 @@ the same order. A key that a third of all documents hold thus arrives once for e
 
 from __future__ import annotations
 
+import ctypes
 import math
 import tempfile
 import uuid
@@ -23,6 +24,7 @@ from ..shipping import ship
 CELL_SCHEMA = "kind int, bucket long, batch long, cell binary"
 SIGN = np.uint64(1 << 63)
 _WRITTEN: list[str] = []
+_LIBC: list = []
 
 
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -190,8 +192,14 @@ def cell_batch(rows: list[tuple]) -> pa.RecordBatch:
 
 
 def trim() -> None:
-    """Gives memory that Arrow no longer uses back: workers live on between batches and stages."""
+    """Gives memory that is no longer used back to the system: workers live on between batches, tasks and stages."""
     pa.default_memory_pool().release_unused()
+    if not _LIBC:
+        try:
+            _LIBC.append(ctypes.CDLL("libc.so.6").malloc_trim)
+        except (OSError, AttributeError):  # another C library: it keeps what it has
+            _LIBC.append(lambda _: 0)
+    _LIBC[0](0)
 
 
 def ask(packed: DataFrame, request: Callable[[int, pa.Table], list[tuple]]) -> DataFrame:

@@ -35,7 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import partitions, stored
+from .common import partitions, stored, trim
 from .textkernel import LOWER, column_bytes, slices, word_bounds
 
 SEED, BITS, LIMIT = 42, 64, 3
@@ -164,6 +164,7 @@ def simhash_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str
                 h = np.array([digest(joined[s:e], SEED) for s, e in zip(low[head].tolist(), (to[tail] - 1).tolist(), strict=True)], np.uint64)
                 out[i:j] = majority(h, row, j - i)
             yield pa.record_batch({id_col: p.column(id_col), "fp": pa.array(out.view(np.int64))})
+        trim()
 
     kind = docs.schema[id_col].dataType.simpleString()
     return docs.select(id_col, text_col).mapInArrow(run, f"`{id_col}` {kind}, fp long")

@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import stored, trim
 from .textkernel import BASES, mix, prefix, spans
 
 ORDER, DECAY, LANDMARKS, MAX_ROWS = 3, 0.6, 64, 20_000
@@ -278,6 +278,7 @@ def _counted(rows: DataFrame, text_col: str, wanted=None) -> DataFrame:
         if count:
             yield pa.record_batch({"gram": list(count), "n": pa.array(count.values(), pa.int64())})
         _word_grams.cache_clear()  # workers live on
+        trim()
 
     return rows.select(text_col).mapInArrow(run, "gram string, n long").groupBy("gram").agg(F.sum("n").alias("n"))
 
@@ -370,6 +371,8 @@ def train(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", l
         for p in parts:
             x = marks.compare(p.column(text_col).to_pylist())
             yield pa.record_batch({"x": pa.array(list(x), pa.list_(pa.float32())), "y": p.column(label_col).cast(pa.int32())})
+        marks.known = Known.none()
+        trim()
 
     got = rows.select(text_col, label_col).mapInArrow(run, "x array<float>, y int").toArrow()
     x = np.asarray(got.column("x").combine_chunks().flatten()).reshape(-1, len(marks.strings)).astype(np.float64) @ marks.whiten
@@ -387,6 +390,7 @@ def score(docs: DataFrame, model: Model, text_col: str = "text", keep: tuple[str
         for p in parts:
             yield pa.record_batch({c: p.column(c) for c in keep} | {"score": pa.array(shared.value.score(p.column(text_col).to_pylist()))})
         shared.value.landmarks.known = Known.none()  # workers live on
+        trim()
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
     return docs.select(*dict.fromkeys([*keep, text_col])).mapInArrow(run, f"{schema}, score double")
