@@ -106,7 +106,10 @@ def pack(docs: DataFrame, text: str, batch_bytes: int, group: Callable[[pa.Recor
     A batch's number is its partition and its place therein: computed anew from the same files it is the same. Rows of
     different groups (small numbers from `group`) are packed apart; part is the group.
     """
+    return docs.mapInArrow(_packer(text, batch_bytes, group), "batch long, part int, blob binary")
 
+
+def _packer(text: str, batch_bytes: int, group: Callable[[pa.RecordBatch], np.ndarray] | None = None):
     def packed(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
@@ -142,7 +145,7 @@ def pack(docs: DataFrame, text: str, batch_bytes: int, group: Callable[[pa.Recor
 
     import pyarrow.compute  # noqa: F401
 
-    return docs.mapInArrow(packed, "batch long, part int, blob binary")
+    return packed
 
 
 # --- cells -----------------------------------------------------------------------------------------------------
@@ -214,6 +217,18 @@ def ask(packed: DataFrame, request: Callable[[int, pa.Table], list[tuple]]) -> D
     return packed.select("batch", "blob").mapInArrow(run, CELL_SCHEMA)
 
 
+def pack_and_ask(docs: DataFrame, text: str, batch_bytes: int, group: Callable[[pa.RecordBatch], np.ndarray] | None, request: Callable[[int, pa.Table], list[tuple]]) -> DataFrame:
+    """The cells of ask(pack(...)), by one worker a task."""
+    packer = _packer(text, batch_bytes, group)
+
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for p in packer(parts):
+            yield cell_batch(request(p.column("batch")[0].as_py(), unpack(p.column("blob")[0].as_py())))
+            trim()
+
+    return docs.mapInArrow(run, CELL_SCHEMA)
+
+
 def answer(cells: DataFrame, reply: Callable[[list[tuple]], list[tuple]], n: int) -> DataFrame:
     """reply(all cells of one bucket) -> cells for the batches."""
 

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Cells, answer, ask, buckets, decode, encode, meet, pack, partitions, stored, text_bytes
+from .common import Cells, answer, buckets, decode, encode, meet, pack, pack_and_ask, partitions, stored, text_bytes
 from .textkernel import LOWER, column_bytes, mix, slices, word_bounds, word_hashes
 
 END, BOS = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
@@ -183,7 +183,8 @@ def interpolated_scores(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     total = text_bytes(docs, text_col)
     n, parts = buckets(spark, total, 8 << 20), max(partitions(spark), -(-total // (32 << 20)))
     packed = pack(docs, text_col, batch_bytes, held_out_fold(id_col))
-    replies = stored(answer(ask(packed, _requests(n, id_col, text_col)), _reply, n), "counts")
+    asked = pack_and_ask(docs, text_col, batch_bytes, held_out_fold(id_col), _requests(n, id_col, text_col))
+    replies = stored(answer(asked, _reply, n), "counts")
     # one row a bucket: sums of tokens and types
     sums = np.sum([np.frombuffer(r.cell, "<i8") for r in replies.where("kind = 4").select("cell").collect()] or [np.zeros(4, np.int64)], axis=0)
     n_core, n_train, v_core, v_train = (int(x) for x in sums)
