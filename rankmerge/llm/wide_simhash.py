@@ -17,8 +17,13 @@ every pair, whether or not a key gave it, is compared by fingerprint, and verifi
 unless verified links join it already. Neighbourhoods over CHUNK classes (or ITEMS shingles) are dealt to pairs of chunks; a
 task gives a spanning forest of its links, and no pair is ever a row. A batch that holds a key often sends one class for all.
 
+What the keys, the check bits, FEW, OFTEN, the forests or FAR leave out is found by an exact second pass (`_rest`): two sets that are
+alike to the threshold share one of the first n - ceil(0.8 n) + 1 shingles of either, in any one order of all shingles. Shingles
+that many sets of a batch hold come last in the order, so that they are rarely among the first. Classes of different components that
+share such a shingle, at places and with sizes that allow the similarity, are all verified on whole sets; none is left out.
+
 Cases: null and empty texts have one shingle, the empty one, and are alike; fewer words than a shingle: the whole sequence
-is one (sets under five shingles are alike to 0.8 only if they are equal, and need no keys); ASCII letters count without
+is one (sets under four shingles are alike to 0.8 only if they are equal, and need no keys); ASCII letters count without
 case; repeated rows share a component, named by its least id; null ids count as no name unless a component has no other.
 Classes and shingles are told apart by 64-bit hashes.
 """
@@ -47,6 +52,10 @@ FORESTS = 24
 #: Bytes sent of: key (difference to the one before), class number, check bits, set size.
 ENTRY = (4, 8, 4, 4)
 MET = "a long, b long"
+#: Sets of a batch that hold a shingle, from which on it is told to be frequent; bytes of a shingle sent by the second pass.
+FREQUENT, KEY_BYTES = 8, 5
+#: Bytes sent of: shingle (difference to the one before), class number, component, set size, place.
+SHARED = (KEY_BYTES, 8, 8, 4, 4)
 _LANES = (np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little")).astype(np.uint8).view(np.uint64).reshape(256)
 
 
@@ -136,16 +145,27 @@ def spanning(a: np.ndarray, b: np.ndarray, weight: np.ndarray) -> np.ndarray:
         root = to[root]
 
 
+def _least(threshold: tuple[int, int]) -> int:
+    """Smaller sets are alike only if they are equal: n of n + 1 is less than the threshold."""
+    return -(-threshold[0] // max(1, threshold[1] - threshold[0]))
+
+
 def _classes(docs: DataFrame, id_col: str, text_col: str, carry: tuple[str, ...], k: int) -> DataFrame:
     def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for p in parts:
-            out = [(np.diff(to), cls, wide_prints(h, to)) for h, to, cls in shingle_sets(p.column(text_col), k)]
+            sets = list(shingle_sets(p.column(text_col), k))
+            out = [(np.diff(to), cls, wide_prints(h, to)) for h, to, cls in sets]
+            often = [(np.zeros(0, np.uint64), np.zeros(0, np.int64))]
+            if p.num_rows:
+                every, many = np.unique(np.concatenate([h for h, _, _ in sets]), return_counts=True)
+                often.append((every[many >= FREQUENT], many[many >= FREQUENT]))
+            del sets
             n, cls, fp = (np.concatenate([x[i] for x in out]) for i in range(3)) if out else (np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros((0, WORDS), np.uint64))
-            yield pa.record_batch({**{c: p.column(c) for c in (id_col, *carry)}, "cls": pa.array(cls.view(np.int64)), "n": pa.array(n.astype(np.int64)), "fp": pa.array([x.tobytes() for x in fp], pa.binary())})
+            yield pa.record_batch({**{c: p.column(c) for c in (id_col, *carry)}, "cls": pa.array(cls.view(np.int64)), "n": pa.array(n.astype(np.int64)), "fp": pa.array([x.tobytes() for x in fp], pa.binary()), "often": pa.array([encode([often[-1][0], often[-1][1].astype(np.uint64)], (8, 4)), *[None] * (p.num_rows - 1)][: p.num_rows], pa.binary())})
         trim()
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(id_col, *carry).schema)
-    return docs.select(id_col, text_col, *carry).mapInArrow(run, f"{kinds}, cls long, n long, fp binary")
+    return docs.select(id_col, text_col, *carry).mapInArrow(run, f"{kinds}, cls long, n long, fp binary, often binary")
 
 
 def _sent(n_buckets: int, threshold: tuple[int, int]):
@@ -316,21 +336,145 @@ def _verified(threshold: tuple[int, int]):
     return run
 
 
-def _links(docs: DataFrame, rows: DataFrame, nodes: DataFrame, near: DataFrame, id_col: str, text_col: str, k: int, threshold: tuple[int, int], n: int) -> DataFrame:
-    """Links a, b that span the classes linked at the threshold, from candidates."""
-    around = components(near)
-    owner = rows.groupBy("cls").agg(F.min(id_col).alias("owner"))
-    need = stored(around.join(nodes, "node").join(owner, "cls").select("node", "root", "cls", "n", "fp", "owner"), "need")
-
+def _sets(docs: DataFrame, need: DataFrame, id_col: str, text_col: str, k: int) -> DataFrame:
+    """need (cls, node, owner and more) with the words of each class: a row that holds the class is found again by its id, and
+    known by the set itself."""
     def sets(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for p in parts:
             for h, to, cls in shingle_sets(p.column(text_col), k):
                 yield pa.record_batch({"cls": pa.array(cls.view(np.int64)), "words": pa.array([h[i:j].tobytes() for i, j in zip(to, to[1:], strict=False)], pa.binary())})
 
-    # a row that holds the class is found again by its id, and known by the set itself
     ids = need.select(F.col("owner").alias("own")).distinct()
     texts = docs.join(ids, docs[id_col].eqNullSafe(ids.own), "left_semi").select(text_col)
-    held = stored(texts.mapInArrow(sets, "cls long, words binary").join(need.drop("owner"), "cls").dropDuplicates(["node"]).drop("cls"), "sets")
+    return stored(texts.mapInArrow(sets, "cls long, words binary").join(need.drop("owner"), "cls").dropDuplicates(["node"]).drop("cls"), "sets")
+
+
+def _first(often: np.ndarray, rank: np.ndarray, k: int, text_col: str, threshold: tuple[int, int]):
+    """The shingles of each set, each class once a batch, that one of any other set alike to the threshold must be among."""
+    num, den = threshold
+
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for p in parts:
+            for h, to, cls in shingle_sets(p.column(text_col), k):
+                n = np.diff(to)
+                at = np.minimum(np.searchsorted(often, h), max(0, len(often) - 1))
+                late = np.where(often[at] == h, rank[at], 0) if len(often) else np.zeros(len(h), np.int64)
+                row = np.repeat(np.arange(len(n)), n)
+                h = h[np.lexsort((h, late, row))]
+                raw = (mix(h) >> np.uint64(64 - 8 * KEY_BYTES)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :KEY_BYTES]
+                stop = to[:-1] + n - -(-n * num // den) + 1
+                _, once = np.unique(cls, return_index=True)
+                once = once[n[once] >= _least(threshold)]
+                yield pa.record_batch({"cls": pa.array(cls[once].view(np.int64)), "keys": pa.array([raw[to[i] : stop[i]].tobytes() for i in once.tolist()], pa.binary())})
+        trim()
+
+    return run
+
+
+def _dealt(n_buckets: int):
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for p in parts:
+            for i in range(0, p.num_rows, BATCH):
+                q = p.slice(i, BATCH)
+                node, root, n = (np.asarray(q.column(c)).astype(np.int64).view(np.uint64) for c in ("node", "group", "n"))
+                blobs = q.column("keys").to_pylist()
+                many = np.array([len(x) // KEY_BYTES for x in blobs])
+                key = np.zeros((many.sum(), 8), np.uint8)
+                key[:, :KEY_BYTES] = np.frombuffer(b"".join(blobs), np.uint8).reshape(-1, KEY_BYTES)
+                key = key.view("<u8").reshape(-1)
+                row = np.repeat(np.arange(len(many)), many)
+                place = np.arange(len(row)) - np.repeat(np.cumsum(many) - many, many)
+                order = np.argsort(key, kind="stable")
+                key, row, place = key[order], row[order], place[order].astype(np.uint64)
+                dealt, out = Cells(mix(key), n_buckets), []
+                for b, lo, hi in zip(dealt.names, dealt.start, dealt.end, strict=True):
+                    own = np.sort(dealt.order[lo:hi])
+                    out.append((0, int(b), int(node[0].view(np.int64)), encode([np.diff(key[own], prepend=np.uint64(0)), node[row[own]], root[row[own]], n[row[own]], place[own]], SHARED)))
+                yield cell_batch(out)
+        trim()
+
+    return run
+
+
+def _sharing(threshold: tuple[int, int]):
+    num, den = threshold
+
+    def run(table: pa.Table) -> pa.Table:
+        """Classes of different components, each pair once, that share a key of the bucket and may be alike to the threshold."""
+        parts = [decode(c.as_py(), SHARED) for c in table.column("cell")]
+        for x in parts:
+            x[0] = np.cumsum(x[0], dtype=np.uint64)
+        key, node, root, n, place = (np.concatenate([x[i] for x in parts]) for i in range(5))
+        del parts
+        n, place = n.astype(np.int64), place.astype(np.int64)
+        order = np.lexsort((n, key))
+        key, root = key[order], root[order]
+        head = np.flatnonzero(np.append([True], key[1:] != key[:-1]))
+        size = np.diff(np.append(head, len(key)))
+        mixed = np.repeat(np.minimum.reduceat(root, head) != np.maximum.reduceat(root, head), size)
+        order, key, root = order[mixed], key[mixed], root[mixed]
+        node, n, place = node[order], n[order], place[order]
+        found, i, d = [(np.zeros(0, np.uint64), np.zeros(0, np.uint64))], np.arange(len(key)), 0
+        while len(i):
+            d += 1
+            i = i[i + d < len(key)]
+            i = i[(key[i + d] == key[i]) & (n[i] * den >= num * n[i + d])]  # sizes ascend within a key: no later one fits again
+            j = i + d
+            good = (root[i] != root[j]) & (np.minimum(n[i] - place[i], n[j] - place[j]) * (num + den) >= num * (n[i] + n[j]))
+            if good.any():
+                found.append((node[i[good]], node[j[good]]))
+        a, b = (np.concatenate(x) for x in zip(*found, strict=True))
+        both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1) if len(a) else np.zeros((2, 0), np.uint64)
+        trim()
+        return pa.table({"a": pa.array(both[0].view(np.int64)), "b": pa.array(both[1].view(np.int64))})
+
+    return run
+
+
+def _alike_sets(threshold: tuple[int, int]):
+    num, den = threshold
+
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for p in parts:
+            keep = []
+            for x, y in zip(p.column("x"), p.column("y"), strict=True):
+                u, v = (np.frombuffer(z.as_buffer(), np.uint64) for z in (x, y))
+                u, v = (u, v) if len(u) < len(v) else (v, u)
+                both = int((v[np.minimum(np.searchsorted(v, u), len(v) - 1)] == u).sum())
+                keep.append(both * (num + den) >= num * (len(u) + len(v)))
+            yield p.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    return run
+
+
+def _rest(docs: DataFrame, rows: DataFrame, home: DataFrame, id_col: str, text_col: str, k: int, threshold: tuple[int, int]) -> DataFrame:
+    """Links a, b between components of `home` (cls, node, n, group), whose classes are alike to the threshold: all there are."""
+    told: dict[int, int] = {}
+    for x in rows.where("often is not null").select("often").toLocalIterator():  # few a batch
+        for h, many in zip(*(y.tolist() for y in decode(x.often, (8, 4))), strict=True):
+            told[h] = told.get(h, 0) + many
+    often = np.array(sorted(told), np.uint64)
+    rank = np.array([told[int(h)] for h in often], np.int64)
+    total = home.agg(F.sum("n")).first()[0] or 0
+    n_buckets = max(partitions(docs.sparkSession), -(-int(total) * (threshold[1] - threshold[0]) // (threshold[1] * BUCKET)))
+    first = docs.select(text_col).mapInArrow(_first(often, rank, k, text_col, threshold), "cls long, keys binary").dropDuplicates(["cls"])
+    cells = first.join(home, "cls").select("node", "group", "n", "keys").mapInArrow(_dealt(n_buckets), CELL_SCHEMA)
+    pairs = stored(cells.repartition(n_buckets, "bucket").groupBy("bucket").applyInArrow(_sharing(threshold), MET).distinct(), "sharing")
+    owner = rows.groupBy("cls").agg(F.min(id_col).alias("owner"))
+    ends = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+    need = stored(ends.join(home, "node").join(owner, "cls").select("node", "cls", "group", "owner"), "ends")
+    held = _sets(docs, need, id_col, text_col, k)
+    x, y = (held.select(F.col("node").alias(c), F.col("words").alias(w), F.col("group").alias(g)) for c, w, g in (("a", "x", "ga"), ("b", "y", "gb")))
+    met = pairs.join(x, "a").join(y, "b").select(F.col("ga").alias("a"), F.col("gb").alias("b"), "x", "y")
+    return met.mapInArrow(_alike_sets(threshold), MET).distinct()
+
+
+def _links(docs: DataFrame, rows: DataFrame, nodes: DataFrame, near: DataFrame, id_col: str, text_col: str, k: int, threshold: tuple[int, int], n: int) -> DataFrame:
+    """Links a, b that span the classes linked at the threshold, from candidates."""
+    around = components(near)
+    owner = rows.groupBy("cls").agg(F.min(id_col).alias("owner"))
+    need = stored(around.join(nodes, "node").join(owner, "cls").select("node", "root", "cls", "n", "fp", "owner"), "need")
+    held = _sets(docs, need, id_col, text_col, k)
     size = need.groupBy("root").agg(F.greatest(F.ceil(F.count("*") / CHUNK), F.ceil(F.sum("n") / ITEMS)).cast("int").alias("chunks")).where("chunks > 1")
     dealt = held.join(size, "root", "left").withColumn("chunks", F.coalesce("chunks", F.lit(1)))
     dealt = dealt.withColumn("home", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int")).withColumn("other", F.explode(F.expr("sequence(0, chunks - 1)")))
@@ -351,7 +495,7 @@ def similar_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     rows = stored(_classes(docs, id_col, text_col, carry, shingle), "rows")
     one = rows.groupBy("cls").agg(F.first("n").alias("n"), F.first("fp").alias("fp"))
     nodes = stored(one.withColumn("node", F.monotonically_increasing_id()), "nodes")
-    least = threshold[1] // max(1, threshold[1] - threshold[0])  # smaller sets are alike only if they are equal
+    least = _least(threshold)
     keyed = nodes.where(F.col("n") >= (least if threshold[0] < threshold[1] else 1 << 62))
     count = keyed.count()
     n = max(partitions(spark), -(-count // (2 * BATCH)))
@@ -361,9 +505,11 @@ def similar_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     x, y = (nodes.select(F.col("node").alias(c), F.col("fp").alias(f)) for c, f in (("a", "x"), ("b", "y")))
     near = stored(pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(_near, MET), "near")
     label = components(_links(docs, rows, nodes, near, id_col, text_col, shingle, threshold, n))
-    home = nodes.select("cls", "node")
-    home = home.join(label, "node", "left").select("cls", F.coalesce("root", "node").alias("group"))
+    home = nodes.select("cls", "node", "n").join(label, "node", "left").select("cls", "node", "n", F.coalesce("root", "node").alias("group"))
     home = stored(home, "home")
-    placed = rows.drop("n", "fp").join(home, "cls").drop("cls")
+    if threshold[0] < threshold[1]:
+        more = components(_rest(docs, rows, home, id_col, text_col, shingle, threshold))
+        home = home.join(more.withColumnRenamed("node", "group"), "group", "left").select("cls", F.coalesce("root", "group").alias("group"))
+    placed = rows.drop("n", "fp", "often").join(home.select("cls", "group"), "cls").drop("cls")
     names = placed.groupBy("group").agg(F.min(id_col).alias("component_id"))
     return placed.join(names, "group").select(id_col, *carry, "group", "component_id")
