@@ -4,6 +4,7 @@ import pytest
 
 NAMES = [
     "ablation_avg_star",
+    "ambiguity_bits",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
