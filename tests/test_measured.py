@@ -5,6 +5,7 @@ import pytest
 NAMES = [
     "ablation_avg_star",
     "ambiguity_bits",
+    "assignment_cost_example",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
