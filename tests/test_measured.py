@@ -6,6 +6,7 @@ NAMES = [
     "ablation_avg_star",
     "ambiguity_bits",
     "assignment_cost_example",
+    "bit_accuracy_nest",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
