@@ -7,6 +7,7 @@ NAMES = [
     "ambiguity_bits",
     "assignment_cost_example",
     "bit_accuracy_nest",
+    "bit_costs_merge_or_reference",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
