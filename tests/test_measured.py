@@ -8,6 +8,7 @@ NAMES = [
     "assignment_cost_example",
     "bit_accuracy_nest",
     "bit_costs_merge_or_reference",
+    "bit_costs_star",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
