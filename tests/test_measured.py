@@ -9,6 +9,7 @@ NAMES = [
     "bit_accuracy_nest",
     "bit_costs_merge_or_reference",
     "bit_costs_star",
+    "bit_costs_theta",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
