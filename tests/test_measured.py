@@ -10,6 +10,7 @@ NAMES = [
     "bit_costs_merge_or_reference",
     "bit_costs_star",
     "bit_costs_theta",
+    "bit_costs_theta_by_bit",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
