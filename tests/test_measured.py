@@ -11,6 +11,7 @@ NAMES = [
     "bit_costs_star",
     "bit_costs_theta",
     "bit_costs_theta_by_bit",
+    "bit_frequency_star",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
