@@ -12,6 +12,7 @@ NAMES = [
     "bit_costs_theta",
     "bit_costs_theta_by_bit",
     "bit_frequency_star",
+    "compactness_by_rank",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
