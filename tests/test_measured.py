@@ -13,6 +13,7 @@ NAMES = [
     "bit_costs_theta_by_bit",
     "bit_frequency_star",
     "compactness_by_rank",
+    "completeness_star",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
