@@ -14,6 +14,7 @@ NAMES = [
     "bit_frequency_star",
     "compactness_by_rank",
     "completeness_star",
+    "concept_graph_star",
 ]
 STAR = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem")
 
