@@ -20,7 +20,9 @@ task gives a spanning forest of its links, and no pair is ever a row. A batch th
 What the keys, the check bits, FEW, OFTEN, the forests or FAR leave out is found by an exact second pass (`_rest`): two sets that are
 alike to the threshold share one of the first n - ceil(0.8 n) + 1 shingles of either, in any one order of all shingles. Shingles
 that many sets of a batch hold come last in the order, so that they are rarely among the first. Classes of different components that
-share such a shingle, at places and with sizes that allow the similarity, are all verified on whole sets; none is left out.
+share such a shingle, at places and with sizes that allow the similarity, are all compared; none is left out. First by parities
+(`parities`, a bit and a half for each shingle): at least as many shingles are in one of two sets alone as parities differ, so a pair
+that this shows to be below the threshold is so. Whole sets, of 64 bits a shingle, are sent and verified for the other pairs alone.
 
 Cases: null and empty texts have one shingle, the empty one, and are alike; fewer words than a shingle: the whole sequence
 is one (sets under four shingles are alike to 0.8 only if they are equal, and need no keys); ASCII letters count without
@@ -98,6 +100,23 @@ def wide_prints(h: np.ndarray, to: np.ndarray) -> np.ndarray:
     return out
 
 
+def parities(h: np.ndarray, to: np.ndarray) -> list[bytes]:
+    """For each row, whether an odd number of its shingles falls on each of so many places: a power of two, as many as shingles
+    at least, and 64. The low half of a place's number is its place among half as many."""
+    n = np.diff(to)
+    places = np.int64(1) << np.ceil(np.log2(np.maximum(n, 64))).astype(np.int64)
+    head = np.cumsum(places) - places
+    at = (mix(h) & np.repeat(places - 1, n).astype(np.uint64)).astype(np.int64) + np.repeat(head, n)
+    odd = np.packbits((np.bincount(at, minlength=int(places.sum())) & 1).astype(np.uint8), bitorder="little")
+    return [odd[i : i + k].tobytes() for i, k in zip((head // 8).tolist(), (places // 8).tolist(), strict=True)]
+
+
+def apart(x: bytes, y: bytes) -> int:
+    """At least so many shingles are in one of two sets alone: a place whose parities differ has one of them."""
+    u, v = (np.frombuffer(z, np.uint64) for z in ((x, y) if len(x) < len(y) else (y, x)))
+    return int(np.bitwise_count(np.bitwise_xor.reduce(v.reshape(-1, len(u)), axis=0) ^ u).sum())
+
+
 def ring_keys(prints: np.ndarray, p: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Row, key and check bits of the pair of segments p, p + 1 of each fingerprint."""
     groups = np.ascontiguousarray(prints).view(np.uint8).reshape(len(prints), 2 * SEGMENTS * 3 // 2)
@@ -155,17 +174,18 @@ def _classes(docs: DataFrame, id_col: str, text_col: str, carry: tuple[str, ...]
         for p in parts:
             sets = list(shingle_sets(p.column(text_col), k))
             out = [(np.diff(to), cls, wide_prints(h, to)) for h, to, cls in sets]
+            odd = [x for h, to, _ in sets for x in parities(h, to)]
             often = [(np.zeros(0, np.uint64), np.zeros(0, np.int64))]
             if p.num_rows:
                 every, many = np.unique(np.concatenate([h for h, _, _ in sets]), return_counts=True)
                 often.append((every[many >= FREQUENT], many[many >= FREQUENT]))
             del sets
             n, cls, fp = (np.concatenate([x[i] for x in out]) for i in range(3)) if out else (np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros((0, WORDS), np.uint64))
-            yield pa.record_batch({**{c: p.column(c) for c in (id_col, *carry)}, "cls": pa.array(cls.view(np.int64)), "n": pa.array(n.astype(np.int64)), "fp": pa.array([x.tobytes() for x in fp], pa.binary()), "often": pa.array([encode([often[-1][0], often[-1][1].astype(np.uint64)], (8, 4)), *[None] * (p.num_rows - 1)][: p.num_rows], pa.binary())})
+            yield pa.record_batch({**{c: p.column(c) for c in (id_col, *carry)}, "cls": pa.array(cls.view(np.int64)), "n": pa.array(n.astype(np.int64)), "fp": pa.array([x.tobytes() for x in fp], pa.binary()), "odd": pa.array(odd, pa.binary()), "often": pa.array([encode([often[-1][0], often[-1][1].astype(np.uint64)], (8, 4)), *[None] * (p.num_rows - 1)][: p.num_rows], pa.binary())})
         trim()
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(id_col, *carry).schema)
-    return docs.select(id_col, text_col, *carry).mapInArrow(run, f"{kinds}, cls long, n long, fp binary, often binary")
+    return docs.select(id_col, text_col, *carry).mapInArrow(run, f"{kinds}, cls long, n long, fp binary, odd binary, often binary")
 
 
 def _sent(n_buckets: int, threshold: tuple[int, int]):
@@ -337,8 +357,8 @@ def _verified(threshold: tuple[int, int]):
 
 
 def _sets(docs: DataFrame, need: DataFrame, id_col: str, text_col: str, k: int) -> DataFrame:
-    """need (cls, node, owner and more) with the words of each class: a row that holds the class is found again by its id, and
-    known by the set itself."""
+    """need (cls, node, owner and more; a row for each class) with the words of each class: a row that holds the class is found
+    again by its id, and known by the set itself."""
     def sets(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for p in parts:
             for h, to, cls in shingle_sets(p.column(text_col), k):
@@ -346,7 +366,8 @@ def _sets(docs: DataFrame, need: DataFrame, id_col: str, text_col: str, k: int)
 
     ids = need.select(F.col("owner").alias("own")).distinct()
     texts = docs.join(ids, docs[id_col].eqNullSafe(ids.own), "left_semi").select(text_col)
-    return stored(texts.mapInArrow(sets, "cls long, words binary").join(need.drop("owner"), "cls").dropDuplicates(["node"]).drop("cls"), "sets")
+    # words are exchanged once: the join finds them dealt by class
+    return stored(texts.mapInArrow(sets, "cls long, words binary").dropDuplicates(["cls"]).join(need.drop("owner"), "cls").drop("cls"), "sets")
 
 
 def _first(often: np.ndarray, rank: np.ndarray, k: int, text_col: str, threshold: tuple[int, int]):
@@ -431,6 +452,19 @@ def _sharing(threshold: tuple[int, int]):
     return run
 
 
+def _allowed(threshold: tuple[int, int]):
+    num, den = threshold
+
+    def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Pairs a, b of m shingles in all whose parities leave the similarity possible: (den - num) / (num + den) of m, at most, are not in both."""
+        for p in parts:
+            m = np.asarray(p.column("m")).tolist()
+            keep = [apart(x.as_py(), y.as_py()) * (num + den) <= (den - num) * k for x, y, k in zip(p.column("x"), p.column("y"), m, strict=True)]
+            yield p.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    return run
+
+
 def _alike_sets(threshold: tuple[int, int]):
     num, den = threshold
 
@@ -447,7 +481,7 @@ def _alike_sets(threshold: tuple[int, int]):
     return run
 
 
-def _rest(docs: DataFrame, rows: DataFrame, home: DataFrame, id_col: str, text_col: str, k: int, threshold: tuple[int, int]) -> DataFrame:
+def _rest(docs: DataFrame, rows: DataFrame, nodes: DataFrame, home: DataFrame, id_col: str, text_col: str, k: int, threshold: tuple[int, int]) -> DataFrame:
     """Links a, b between components of `home` (cls, node, n, group), whose classes are alike to the threshold: all there are."""
     told: dict[int, int] = {}
     for x in rows.where("often is not null").select("often").toLocalIterator():  # few a batch
@@ -459,7 +493,10 @@ def _rest(docs: DataFrame, rows: DataFrame, home: DataFrame, id_col: str, text_c
     n_buckets = max(partitions(docs.sparkSession), -(-int(total) * (threshold[1] - threshold[0]) // (threshold[1] * BUCKET)))
     first = docs.select(text_col).mapInArrow(_first(often, rank, k, text_col, threshold), "cls long, keys binary").dropDuplicates(["cls"])
     cells = first.join(home, "cls").select("node", "group", "n", "keys").mapInArrow(_dealt(n_buckets), CELL_SCHEMA)
-    pairs = stored(cells.repartition(n_buckets, "bucket").groupBy("bucket").applyInArrow(_sharing(threshold), MET).distinct(), "sharing")
+    pairs = cells.repartition(n_buckets, "bucket").groupBy("bucket").applyInArrow(_sharing(threshold), MET).distinct()
+    x, y = (nodes.select(F.col("node").alias(c), F.col("odd").alias(o), F.col("n").alias(m)) for c, o, m in (("a", "x", "na"), ("b", "y", "nb")))
+    met = pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y", (F.col("na") + F.col("nb")).alias("m"))
+    pairs = stored(met.mapInArrow(_allowed(threshold), MET), "sharing")
     owner = rows.groupBy("cls").agg(F.min(id_col).alias("owner"))
     ends = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
     need = stored(ends.join(home, "node").join(owner, "cls").select("node", "cls", "group", "owner"), "ends")
@@ -493,7 +530,7 @@ def similar_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     spark = docs.sparkSession
     docs = docs.select(id_col, text_col, *carry)
     rows = stored(_classes(docs, id_col, text_col, carry, shingle), "rows")
-    one = rows.groupBy("cls").agg(F.first("n").alias("n"), F.first("fp").alias("fp"))
+    one = rows.groupBy("cls").agg(*(F.first(c).alias(c) for c in ("n", "fp", "odd")))
     nodes = stored(one.withColumn("node", F.monotonically_increasing_id()), "nodes")
     least = _least(threshold)
     keyed = nodes.where(F.col("n") >= (least if threshold[0] < threshold[1] else 1 << 62))
@@ -508,8 +545,8 @@ def similar_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     home = nodes.select("cls", "node", "n").join(label, "node", "left").select("cls", "node", "n", F.coalesce("root", "node").alias("group"))
     home = stored(home, "home")
     if threshold[0] < threshold[1]:
-        more = components(_rest(docs, rows, home, id_col, text_col, shingle, threshold))
+        more = components(_rest(docs, rows, nodes, home, id_col, text_col, shingle, threshold))
         home = home.join(more.withColumnRenamed("node", "group"), "group", "left").select("cls", F.coalesce("root", "group").alias("group"))
-    placed = rows.drop("n", "fp", "often").join(home.select("cls", "group"), "cls").drop("cls")
+    placed = rows.drop("n", "fp", "odd", "often").join(home.select("cls", "group"), "cls").drop("cls")
     names = placed.groupBy("group").agg(F.min(id_col).alias("component_id"))
     return placed.join(names, "group").select(id_col, *carry, "group", "component_id")
