@@ -9,7 +9,7 @@ similarity of 0.8, 0.998 at 0.82, 0.9992 at 0.85, more above. Pairs that share a
 no pair below the threshold is ever linked.
 
 Keys travel in packed cells to buckets. There, classes (different sets; copies are one class from the start) that share a
-key become candidates if sizes allow it and 32 further bits differ in CHECK or fewer; a key of over FEW classes gives its
+key become candidates if sizes allow it and 64 further bits differ in CHECK or fewer; a key of over FEW classes gives its
 least class with each other only, and a bucket sends a few spanning forests of its candidates, the least differences first: so a group
 of very many near copies gives a few candidates a member, not all its pairs.
 Candidates whose whole fingerprints differ in FAR bits or fewer make neighbourhoods (components). Within a neighbourhood
@@ -19,7 +19,9 @@ task gives a spanning forest of its links, and no pair is ever a row. A batch th
 
 What the keys, the check bits, FEW, OFTEN, the forests or FAR leave out is found by an exact second pass (`_rest`): two sets that are
 alike to the threshold share one of the first n - ceil(0.8 n) + 1 shingles of either, in any one order of all shingles. Shingles
-that many sets of a batch hold come last in the order, so that they are rarely among the first. Classes of different components that
+that several classes of a batch hold come last in the order, by how many do in all batches together, so that they are rarely among
+the first. These numbers are kept for 2**PLACES hashed places, not for shingles, so the driver and workers hold a table of one size;
+shingles of one place stand by their hashes, and the order is the same everywhere. Classes of different components that
 share such a shingle, at places and with sizes that allow the similarity, are all compared; none is left out. First by parities
 (`parities`, a bit and a half for each shingle): at least as many shingles are in one of two sets alone as parities differ, so a pair
 that this shows to be below the threshold is so. Whole sets, of 64 bits a shingle, are sent and verified for the other pairs alone.
@@ -45,17 +47,18 @@ from .textkernel import LOWER, column_bytes, mix, shingles, slices, word_bounds,
 
 SHINGLE, THRESHOLD = 5, (4, 5)
 SEGMENTS, WORDS = 16, 6
-#: Bits of 32 and of 368 in which candidates may differ: 99.9 % of pairs at a similarity of 0.8 differ in no more.
-CHECK, FAR = 12, 80
+#: Bits of 64 and of 368 in which candidates may differ: 99.9 % of pairs at a similarity of 0.8 differ in no more.
+CHECK, FAR = 20, 80
 FEW, OFTEN, BATCH, BUCKET = 5, 8, 4096, 1 << 20
 CHUNK, ITEMS = 1024, 4 << 20
 #: Forests that all buckets send together, at least, where there are few buckets; at least two each.
 FORESTS = 24
 #: Bytes sent of: key (difference to the one before), class number, check bits, set size.
-ENTRY = (4, 8, 4, 4)
+ENTRY = (4, 8, 8, 4)
 MET = "a long, b long"
-#: Sets of a batch that hold a shingle, from which on it is told to be frequent; bytes of a shingle sent by the second pass.
-FREQUENT, KEY_BYTES = 8, 5
+#: Classes of a batch that hold a shingle, from which on they are counted at its place, one of 2**PLACES; bytes of a shingle sent
+#: by the second pass.
+FREQUENT, PLACES, KEY_BYTES = 2, 21, 5
 #: Bytes sent of: shingle (difference to the one before), class number, component, set size, place.
 SHARED = (KEY_BYTES, 8, 8, 4, 4)
 _LANES = (np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little")).astype(np.uint8).view(np.uint64).reshape(256)
@@ -129,7 +132,7 @@ def ring_keys(prints: np.ndarray, p: int) -> tuple[np.ndarray, np.ndarray, np.nd
     good = (one >= 0)[:, :, None] & (two >= 0)[:, None, :]
     key = (one[:, :, None] << 12 | two[:, None, :]) | p << 24
     row = np.broadcast_to(np.arange(len(prints))[:, None, None], key.shape)[good]
-    bits = prints[:, (p * 24 // 64 + 3) % WORDS] & np.uint64(0xFFFFFFFF)
+    bits = prints[:, (p * 24 // 64 + 3) % WORDS]
     return row, key[good].astype(np.uint64), bits[row]
 
 
@@ -169,19 +172,53 @@ def _least(threshold: tuple[int, int]) -> int:
     return -(-threshold[0] // max(1, threshold[1] - threshold[0]))
 
 
+def _place(h: np.ndarray) -> np.ndarray:
+    return (h >> np.uint64(64 - PLACES)).astype(np.int64)
+
+
+def _often(sets: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> bytes:
+    """Places of the shingles that FREQUENT or more classes hold, and by how many they are held."""
+    cls = np.concatenate([c for _, _, c in sets]) if sets else np.zeros(0, np.uint64)
+    one, at = np.zeros(len(cls), bool), 0
+    one[np.unique(cls, return_index=True)[1]] = True
+    held = [np.zeros(0, np.uint64)]
+    for h, to, c in sets:
+        held.append(h[np.repeat(one[at : at + len(c)], np.diff(to))])
+        at += len(c)
+    every, many = np.unique(np.concatenate(held), return_counts=True)
+    place, which = np.unique(_place(every[many >= FREQUENT]), return_inverse=True)
+    return encode([place, np.bincount(which, many[many >= FREQUENT], len(place)).astype(np.uint64)], (4, 4))
+
+
+def _counted(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for p in parts:
+        told = np.zeros(1 << PLACES, np.int64)
+        for x in p.column("often"):
+            place, many = decode(x.as_py(), (4, 4))
+            told[place.astype(np.int64)] += many.astype(np.int64)
+        at = np.flatnonzero(told)
+        yield pa.record_batch({"place": pa.array(at.astype(np.int32)), "many": pa.array(told[at])})
+
+
+def _ranks(rows: DataFrame) -> np.ndarray:
+    """How frequent the shingles of each place are, up to the most that two bytes hold."""
+    told = rows.where("often is not null").select("often").mapInArrow(_counted, "place int, many long")
+    told = told.groupBy("place").agg(F.least(F.sum("many"), F.lit(65_535)).cast("int").alias("many")).toArrow()
+    out = np.zeros(1 << PLACES, np.uint16)
+    out[np.asarray(told.column("place"))] = np.asarray(told.column("many"))
+    return out
+
+
 def _classes(docs: DataFrame, id_col: str, text_col: str, carry: tuple[str, ...], k: int) -> DataFrame:
     def run(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for p in parts:
             sets = list(shingle_sets(p.column(text_col), k))
             out = [(np.diff(to), cls, wide_prints(h, to)) for h, to, cls in sets]
             odd = [x for h, to, _ in sets for x in parities(h, to)]
-            often = [(np.zeros(0, np.uint64), np.zeros(0, np.int64))]
-            if p.num_rows:
-                every, many = np.unique(np.concatenate([h for h, _, _ in sets]), return_counts=True)
-                often.append((every[many >= FREQUENT], many[many >= FREQUENT]))
+            often = _often(sets)
             del sets
             n, cls, fp = (np.concatenate([x[i] for x in out]) for i in range(3)) if out else (np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros((0, WORDS), np.uint64))
-            yield pa.record_batch({**{c: p.column(c) for c in (id_col, *carry)}, "cls": pa.array(cls.view(np.int64)), "n": pa.array(n.astype(np.int64)), "fp": pa.array([x.tobytes() for x in fp], pa.binary()), "odd": pa.array(odd, pa.binary()), "often": pa.array([encode([often[-1][0], often[-1][1].astype(np.uint64)], (8, 4)), *[None] * (p.num_rows - 1)][: p.num_rows], pa.binary())})
+            yield pa.record_batch({**{c: p.column(c) for c in (id_col, *carry)}, "cls": pa.array(cls.view(np.int64)), "n": pa.array(n.astype(np.int64)), "fp": pa.array([x.tobytes() for x in fp], pa.binary()), "odd": pa.array(odd, pa.binary()), "often": pa.array([often, *[None] * (p.num_rows - 1)][: p.num_rows], pa.binary())})
         trim()
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(id_col, *carry).schema)
@@ -370,7 +407,7 @@ def _sets(docs: DataFrame, need: DataFrame, id_col: str, text_col: str, k: int)
     return stored(texts.mapInArrow(sets, "cls long, words binary").dropDuplicates(["cls"]).join(need.drop("owner"), "cls").drop("cls"), "sets")
 
 
-def _first(often: np.ndarray, rank: np.ndarray, k: int, text_col: str, threshold: tuple[int, int]):
+def _first(rank: np.ndarray, k: int, text_col: str, threshold: tuple[int, int]):
     """The shingles of each set, each class once a batch, that one of any other set alike to the threshold must be among."""
     num, den = threshold
 
@@ -378,10 +415,8 @@ def _first(often: np.ndarray, rank: np.ndarray, k: int, text_col: str, threshold
         for p in parts:
             for h, to, cls in shingle_sets(p.column(text_col), k):
                 n = np.diff(to)
-                at = np.minimum(np.searchsorted(often, h), max(0, len(often) - 1))
-                late = np.where(often[at] == h, rank[at], 0) if len(often) else np.zeros(len(h), np.int64)
                 row = np.repeat(np.arange(len(n)), n)
-                h = h[np.lexsort((h, late, row))]
+                h = h[np.lexsort((h, rank[_place(h)], row))]
                 raw = (mix(h) >> np.uint64(64 - 8 * KEY_BYTES)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :KEY_BYTES]
                 stop = to[:-1] + n - -(-n * num // den) + 1
                 _, once = np.unique(cls, return_index=True)
@@ -483,15 +518,10 @@ def _alike_sets(threshold: tuple[int, int]):
 
 def _rest(docs: DataFrame, rows: DataFrame, nodes: DataFrame, home: DataFrame, id_col: str, text_col: str, k: int, threshold: tuple[int, int]) -> DataFrame:
     """Links a, b between components of `home` (cls, node, n, group), whose classes are alike to the threshold: all there are."""
-    told: dict[int, int] = {}
-    for x in rows.where("often is not null").select("often").toLocalIterator():  # few a batch
-        for h, many in zip(*(y.tolist() for y in decode(x.often, (8, 4))), strict=True):
-            told[h] = told.get(h, 0) + many
-    often = np.array(sorted(told), np.uint64)
-    rank = np.array([told[int(h)] for h in often], np.int64)
+    rank = _ranks(rows)
     total = home.agg(F.sum("n")).first()[0] or 0
     n_buckets = max(partitions(docs.sparkSession), -(-int(total) * (threshold[1] - threshold[0]) // (threshold[1] * BUCKET)))
-    first = docs.select(text_col).mapInArrow(_first(often, rank, k, text_col, threshold), "cls long, keys binary").dropDuplicates(["cls"])
+    first = docs.select(text_col).mapInArrow(_first(rank, k, text_col, threshold), "cls long, keys binary").dropDuplicates(["cls"])
     cells = first.join(home, "cls").select("node", "group", "n", "keys").mapInArrow(_dealt(n_buckets), CELL_SCHEMA)
     pairs = cells.repartition(n_buckets, "bucket").groupBy("bucket").applyInArrow(_sharing(threshold), MET).distinct()
     x, y = (nodes.select(F.col("node").alias(c), F.col("odd").alias(o), F.col("n").alias(m)) for c, o, m in (("a", "x", "na"), ("b", "y", "nb")))
