@@ -179,15 +179,19 @@ def _place(h: np.ndarray) -> np.ndarray:
 def _often(sets: list[tuple[np.ndarray, np.ndarray, np.ndarray]]) -> bytes:
     """Places of the shingles that FREQUENT or more classes hold, and by how many they are held."""
     cls = np.concatenate([c for _, _, c in sets]) if sets else np.zeros(0, np.uint64)
-    one, at = np.zeros(len(cls), bool), 0
+    one = np.zeros(len(cls), bool)
     one[np.unique(cls, return_index=True)[1]] = True
-    held = [np.zeros(0, np.uint64)]
-    for h, to, c in sets:
-        held.append(h[np.repeat(one[at : at + len(c)], np.diff(to))])
-        at += len(c)
-    every, many = np.unique(np.concatenate(held), return_counts=True)
-    place, which = np.unique(_place(every[many >= FREQUENT]), return_inverse=True)
-    return encode([place, np.bincount(which, many[many >= FREQUENT], len(place)).astype(np.uint64)], (4, 4))
+    places, counts = [], []
+    for r in range(8):  # an eighth of the shingles at a time, by the first bits of their places
+        at, held = 0, [np.zeros(0, np.uint64)]
+        for h, to, c in sets:
+            held.append(h[np.repeat(one[at : at + len(c)], np.diff(to)) & (h >> np.uint64(61) == r)])
+            at += len(c)
+        every, many = np.unique(np.concatenate(held), return_counts=True)
+        place, which = np.unique(_place(every[many >= FREQUENT]), return_inverse=True)
+        places.append(place)
+        counts.append(np.bincount(which, many[many >= FREQUENT], len(place)).astype(np.uint64))
+    return encode([np.concatenate(places), np.concatenate(counts)], (4, 4))
 
 
 def _counted(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
